@@ -2,11 +2,21 @@
 
 from __future__ import annotations
 
+from pathfold.llm.fingerprints import op9_chunk_fingerprints
 from pathfold.llm.frames import op6_token_files
+from pathfold.llm.html import op1_html_text
+from pathfold.llm.langid import op2_language_id
 from pathfold.llm.packing import op8_harmonic_packing
+from pathfold.llm.quality import op5_quality
+from pathfold.llm.toxicity import op4_toxicity
 
 QUERIES = {
+    "op1_html_text": op1_html_text,
+    "op2_language_id": op2_language_id,
+    "op4_toxicity": op4_toxicity,
+    "op5_quality": op5_quality,
     "op6_token_files": op6_token_files,
     "op8_harmonic_packing": op8_harmonic_packing,
+    "op9_chunk_fingerprints": op9_chunk_fingerprints,
 }
 ORACLES: dict[str, str] = {}
