@@ -19,7 +19,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from pathfold.llm.common import cut, ragged, table, text_slices
+from pathfold.llm.common import cut, ragged, ship, table, text_slices
 from pathfold.llm.tokens import encoder, vocabulary, with_end
 
 CAPACITY, FLOOR, LAST_CLASS = 2048, 128, 128
@@ -124,3 +124,9 @@ def pack_documents(docs: DataFrame, vocab: str, kind: str = "byte", end_id: int
 
 def op8_harmonic_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pack_documents(table(spark, sf_dir, "documents"), vocabulary("byte_bpe_50k.json"))
+
+
+def pack_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Pipeline stage: the pieces of all documents with their places; each copy of a document is packed for itself."""
+    ship(spark)
+    return pack_documents(docs, vocabulary("byte_bpe_50k.json"))
