@@ -23,7 +23,8 @@ from pyspark.sql import functions as F
 from pathfold.llm.common import bounded_sample, code_points, crc_bucket, encode_words, list_bounds, ragged, segment_max, segment_sum, ship, table, text_slices
 
 DECAY, REACH, WINDOW, SIGNS = 0.6, 5, 24, 64
-LANDMARKS, SAMPLE_PER_CLASS, THRESHOLD, NO_WORD, SURE = 240, 2500, 0.7, -1.5, 4.0
+LANDMARKS, SAMPLE_PER_CLASS, THRESHOLD, NO_WORD, SURE = 240, 2000, 0.7, -1.5, 4.0
+DAMPING = sum(DECAY ** (2 * b) * max(5 - b, 0) for b in range(2, REACH) for a in range(1, b))
 PATTERNS = [(a, b) for b in range(2, REACH) for a in range(1, b)]
 
 
@@ -75,7 +76,7 @@ def subsequences(words: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray, n
         owners.append(piece[ok])
     ids, weights, owners = np.concatenate(ids), np.concatenate(weights), np.concatenate(owners)
     order = np.argsort(owners, kind="stable")
-    norm = np.sqrt(sum(DECAY ** (2 * b) * np.maximum(size - b, 0) for _, b in PATTERNS))
+    norm = np.sqrt(DAMPING + sum(DECAY ** (2 * b) * np.maximum(size - b, 0) for _, b in PATTERNS))  # short words stay unlike all
     return ids[order], weights[order], np.searchsorted(owners[order], np.arange(len(owner) + 1)), np.maximum(norm, 1e-9), owner
 
 
@@ -93,8 +94,8 @@ class ToxicityModel:
         n_pieces = np.maximum(0, -(-(pc.utf8_length(words).to_numpy(zero_copy_only=False).astype(np.int64) - WINDOW) // (WINDOW // 2))) + 1
         values = np.empty(int(n_pieces.sum()))
         done, ends = 0, np.cumsum(n_pieces)
-        for a in range(0, len(words), 50_000):
-            ids, w, bounds, norm, _ = subsequences(words.slice(a, 50_000))
+        for a in range(0, len(words), 20_000):
+            ids, w, bounds, norm, _ = subsequences(words.slice(a, 20_000))
             total = segment_sum(self.weights[ids] * w, bounds) / norm + self.bias
             values[done : done + len(total)] = total
             done += len(total)
@@ -123,14 +124,14 @@ def kernel(left: pa.Array, right: pa.Array) -> np.ndarray:
         span = slice(bounds[f], bounds[f + 1])
         np.add.at(dense[:, k], np.searchsorted(used, ids[span]), w[span] / norm[f])
     out = np.empty((len(left), len(right)))
-    for a in range(0, len(left), 2000):
-        ids, w, bounds, norm, owner = subsequences(left.slice(a, 2000))
+    for a in range(0, len(left), 400):
+        ids, w, bounds, norm, owner = subsequences(left.slice(a, 400))
         at = np.searchsorted(used, ids)
         at = np.where((at < len(used)) & (used[np.minimum(at, len(used) - 1)] == ids), at, len(used)) if len(used) else np.zeros(len(ids), np.int64)
         keep = at < len(used)
         inside = np.concatenate([[0], np.cumsum(keep)])[bounds]
         rows = segment_sum(dense[at[keep]] * w[keep][:, None], inside) / norm[:, None]
-        out[a : a + 2000] = rows[np.searchsorted(owner, np.arange(min(2000, len(left) - a)))]
+        out[a : a + 400] = rows[np.searchsorted(owner, np.arange(min(400, len(left) - a)))]
     return out
 
 
@@ -178,11 +179,12 @@ def fit_toxicity(texts: list[str], toxic: np.ndarray, landmarks: int = LANDMARKS
     starts = np.searchsorted(doc, np.arange(len(texts) + 1))
     # first witnesses: the word with the run of four signs that is most over-represented among toxic documents
     grams, at = _grams(words)
-    which = np.repeat(np.arange(len(codes)), at[codes + 1] - at[codes])
-    seen = np.unique(doc[which] * (1 << 20) + grams[ragged(at[codes], at[codes + 1] - at[codes])])
     n1, n0 = toxic.sum(), (~toxic).sum()
-    in_toxic = toxic[seen >> 20]
-    d1, d0 = (np.bincount(seen[m] & ((1 << 20) - 1), minlength=1 << 20) for m in (in_toxic, ~in_toxic))
+    d1, d0 = np.zeros(1 << 20, np.int64), np.zeros(1 << 20, np.int64)
+    for k in range(len(texts)):
+        own = codes[starts[k] : starts[k + 1]]
+        seen = np.unique(grams[ragged(at[own], at[own + 1] - at[own])])
+        (d1 if toxic[k] else d0)[seen] += 1
     p1, p0, p = d1 / n1, d0 / n0, (d1 + d0 + 1) / (n1 + n0)
     z = (p1 - p0) / np.sqrt(p * (1 - np.minimum(p, 0.999)) * (1 / n1 + 1 / n0)) * (p1 > 20 * p0)
     w1, w0 = (np.bincount(codes[m], minlength=len(words)) for m in (toxic[doc], ~toxic[doc]))
@@ -214,8 +216,8 @@ def fit_toxicity(texts: list[str], toxic: np.ndarray, landmarks: int = LANDMARKS
         train = pa.concat_arrays([words.take(pa.array(positive)), gapped, words.take(pa.array(against))])
         x = np.column_stack([kernel(train, marks) @ white, np.ones(len(train))])
         y = np.where(np.arange(len(train)) < len(positive) + len(gapped), 1.0, -1.0)
-        weight = np.concatenate([np.minimum(times, 20), np.full(len(gapped), 3.0), np.ones(len(against))])
-        weight[y > 0] *= max(1.0, 0.25 * len(against) / weight[y > 0].sum())
+        weight = np.concatenate([np.minimum(times, 20), np.full(len(gapped), 3.0), np.minimum(1 + w0[against], 10.0)])
+        weight[y > 0] *= max(1.0, 0.25 * weight[y < 0].sum() / weight[y > 0].sum())
         w = _hinge(x, y, weight)
         alpha = white @ w[:-1]
         ids, sub, b, norm, owner = subsequences(marks)
