@@ -60,8 +60,7 @@ for key, how in {"closure_auto_steps_visits": "auto", "pivot_steps_visits": "piv
 for key, how in {"critical_orders": "auto", "two_pass_tuples_orders": "two_pass_tuples", "pivot_orders": "pivot"}.items():
     method(key, G.pert, CLOSE(A.critical, how, component="component"), O.CRITICAL)
 method("grow_doubling_orders", G.pert, CLOSE(A.critical, "doubling"), O.CRITICAL)
-for key, how in {"widest_similarity": "doubling", "settle_batched_similarity": "settle_batched"}.items():
-    method(key, G.similar, lambda e, how=how: closure(e, A.widest, how, reflexive=how != "doubling"), O.SIMILARITY if how == "doubling" else O.of(O.SIMILARITY, f"src, dst, label FROM it WHERE src <> dst UNION ALL SELECT v, v, {A.WIDEST_UNIT} FROM (SELECT DISTINCT src AS v FROM it)"))
+method("widest_similarity", G.similar, CLOSE(A.widest, "doubling", reflexive=False), O.SIMILARITY)
 method("geo_rollup", G.geo, CLOSE(A.parts_count, "frontier"), O.layered(O.GEO, O.SUM, O.MULTIPLY, 4, "1::BIGINT"))
 
 
