@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 from collections.abc import Iterator
 
 import numpy as np
@@ -12,7 +13,8 @@ from pyspark.sql import functions as F
 
 from pathfold.runtime import cut, drop_path, fresh_path, load, ship  # noqa: F401
 
-SLICE_BYTES = 6 << 20
+SLICE_BYTES = 3 << 20
+_trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
 
 
 table = load
@@ -33,7 +35,7 @@ def slices(texts: pa.Array, limit: int = SLICE_BYTES) -> Iterator[tuple[int, int
     """Row ranges [a, b) of about `limit` bytes; a longer row stands alone, nothing is cut."""
     if not len(texts):
         return
-    ends = np.cumsum(pc.binary_length(texts).to_numpy(zero_copy_only=False))
+    ends = np.cumsum(pc.fill_null(pc.binary_length(texts), 0).to_numpy(zero_copy_only=False).astype(np.int64))
     a, base = 0, 0
     while a < len(ends):
         b = max(a + 1, int(np.searchsorted(ends, base + limit, side="right")))
@@ -41,11 +43,20 @@ def slices(texts: pa.Array, limit: int = SLICE_BYTES) -> Iterator[tuple[int, int
         a, base = b, int(ends[b - 1])
 
 
+def trim() -> None:
+    """Hand freed memory back to the system, so that a worker's size follows what it holds and not what it once held."""
+    pa.default_memory_pool().release_unused()
+    if _trim is not None:
+        _trim(0)
+
+
 def text_slices(batches: Iterator[pa.RecordBatch], column: str = "text", limit: int = SLICE_BYTES) -> Iterator[tuple[pa.RecordBatch, pa.Array]]:
+    """Rows of about `limit` bytes of text at a time, with the texts as large strings; only one such slice is copied at once."""
     for batch in batches:
-        texts = text_of(batch, column)
-        for a, b in slices(texts, limit):
-            yield batch.slice(a, b - a), texts.slice(a, b - a)
+        raw = batch.column(batch.schema.get_field_index(column))
+        for a, b in slices(raw, limit):
+            yield batch.slice(a, b - a), pc.fill_null(raw.slice(a, b - a).cast(pa.large_string()), "")
+            trim()
 
 
 def list_bounds(lists: pa.Array) -> tuple[pa.Array, np.ndarray]:

@@ -26,8 +26,10 @@ from pyspark.sql import functions as F
 
 from pathfold.llm.common import cut, drop_path, encode_words, list_bounds, ship, table, text_slices
 from pathfold.llm.components import components
+from pathfold.runtime import release
 
-WORDS, PERCENT, FLUSH, RANGE_BYTES, LIST_BLOCK, STAR_ROUNDS = 5, 75, 2_000_000, 8 << 20, 1024, 2
+WORDS, PERCENT, FLUSH, RANGE_BYTES, LIST_BLOCK, STAR_ROUNDS = 5, 75, 2_000_000, 2 << 20, 1024, 2
+MORE_LEADERS = (range(2, 8), range(8, 16))  # of the rounds after the first, for lists that are still open
 _P = np.array([0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93, 0xA0761D6478BD642F], np.uint64)
 
 
@@ -195,7 +197,7 @@ def document_sets(docs: DataFrame) -> tuple[DataFrame, str]:
     ship(docs.sparkSession)
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     size = docs.agg(F.coalesce(F.sum(F.octet_length("text")), F.lit(0))).first()[0]
-    bits = max(4, min(16, int(np.ceil(np.log2(max(1, size * 1.2 / RANGE_BYTES))))))
+    bits = max(8, min(16, int(np.ceil(np.log2(max(1, size * 1.2 / RANGE_BYTES))))))
     spread = docs.mapInArrow(_postings(bits), PARTS_DDL)
     back = spread.groupBy("range").applyInArrow(_shared, PARTS_DDL)
     return cut(back.groupBy("home").applyInArrow(_sets, SETS_DDL), "shingle-sets")
@@ -287,6 +289,13 @@ def _pairs_of_lists(part: pa.Table) -> pa.Table:
 PAIRS = pa.schema([(k, pa.int64()) for k in ("a", "b", "na", "nb", "verdict")])
 
 
+def open_members(lists: DataFrame, settled: DataFrame) -> DataFrame:
+    """Members of the index lists that hold more than one component so far, with their component."""
+    labelled = lists.join(settled, "node", "left").withColumn("comp", F.coalesce("comp", "node"))
+    several = labelled.groupBy("h").agg(F.min("comp").alias("c0"), F.max("comp").alias("c1")).where("c0 <> c1").select("h")
+    return labelled.join(several, "h", "left_semi")
+
+
 def link_components(docs: DataFrame) -> DataFrame:
     """doc_id, n_shingles, component_id of every row of docs.
 
@@ -296,6 +305,7 @@ def link_components(docs: DataFrame) -> DataFrame:
     spark = docs.sparkSession
     base, base_path = document_sets(docs)
     scratch = [base_path]
+    release(spark)
     # equal sets of different slices: one of them stands for all
     live = base.where(F.col("shared").isNotNull()).groupBy("node").agg(*[F.min_by(c, F.struct("sig2", "doc_id")).alias(c) for c in ("n", "prefix", "lone", "shared")])
     sets, path = cut(live, "live-sets")
@@ -315,10 +325,23 @@ def link_components(docs: DataFrame) -> DataFrame:
     edges = answers.where(LINKED).select("a", "b")
     settled, settled_path = components(edges)
     scratch.append(settled_path)
-    # what is left: lists with members of several components
-    labelled = lists.join(settled, "node", "left").withColumn("comp", F.coalesce("comp", "node"))
-    open_lists = labelled.groupBy("h").agg(F.min("comp").alias("c0"), F.max("comp").alias("c1")).where("c0 <> c1").select("h")
-    left = labelled.join(open_lists, "h", "left_semi")
+    release(spark)
+    # lists that still have members of several components get more leaders; most of their members join at the first that is like them
+    for seeds in MORE_LEADERS:
+        left = open_members(lists, settled)
+        heads = left.groupBy("h").agg(*[F.min(F.struct(F.xxhash64("node", F.lit(r)).alias("r"), F.col("node"), F.col("n"), F.col("comp"))).alias(f"x{r}") for r in seeds])
+        tried = left.join(heads.select("h", F.explode(F.array_distinct(F.array(*[F.struct(F.col(f"x{r}.node").alias("node"), F.col(f"x{r}.n").alias("n"), F.col(f"x{r}.comp").alias("comp")) for r in seeds]))).alias("x")), "h").where("comp <> x.comp")
+        lower = F.col("node") < F.col("x.node")
+        tried = tried.select(F.least("node", "x.node").alias("a"), F.greatest("node", "x.node").alias("b"), F.when(lower, F.col("n")).otherwise(F.col("x.n")).alias("na"), F.when(lower, F.col("x.n")).otherwise(F.col("n")).alias("nb"))
+        tried = tried.where(f"least(na, nb) * 100 >= greatest(na, nb) * {PERCENT}").distinct()
+        joined, path = cut(compare(tried, sets).where(LINKED).select("a", "b"), "more-links")
+        scratch.append(path)
+        if joined.isEmpty():
+            continue
+        settled, settled_path = components(settled.select(F.col("node").alias("a"), F.col("comp").alias("b")).unionByName(joined))
+        scratch.append(settled_path)
+    # what is left: every pair of members of different components
+    left = open_members(lists, settled)
     both = answers.select("a", "b", "overlap").unionByName(answers.select(F.col("b").alias("a"), F.col("a").alias("b"), "overlap"))
     for r in range(STAR_ROUNDS):
         known = both.select(F.col("a").alias("node"), F.col("b").alias(f"lead{r}"), F.col("overlap").alias(f"o{r}"))

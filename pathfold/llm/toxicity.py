@@ -94,8 +94,8 @@ class ToxicityModel:
         n_pieces = np.maximum(0, -(-(pc.utf8_length(words).to_numpy(zero_copy_only=False).astype(np.int64) - WINDOW) // (WINDOW // 2))) + 1
         values = np.empty(int(n_pieces.sum()))
         done, ends = 0, np.cumsum(n_pieces)
-        for a in range(0, len(words), 20_000):
-            ids, w, bounds, norm, _ = subsequences(words.slice(a, 20_000))
+        for a in range(0, len(words), 5_000):
+            ids, w, bounds, norm, _ = subsequences(words.slice(a, 5_000))
             total = segment_sum(self.weights[ids] * w, bounds) / norm + self.bias
             values[done : done + len(total)] = total
             done += len(total)
@@ -254,16 +254,16 @@ def train_on(docs: DataFrame, labels: DataFrame, keep, per_class: int = SAMPLE_P
     return fit_toxicity([r.text for r in rows], np.array([r.toxic == 1 for r in rows], bool))
 
 
-def score_documents(docs: DataFrame, model: ToxicityModel, extra: list[str] | None = None) -> DataFrame:
-    """doc_id, the columns `extra` and a score for every whole text; null and empty texts have no word and score lowest."""
+def score_documents(docs: DataFrame, model: ToxicityModel, extra: list[str] | None = None, name: str = "score") -> DataFrame:
+    """doc_id, the columns `extra` and a score (under `name`) for every whole text; null and empty texts have no word and score lowest."""
     ship(docs.sparkSession)
     shared, extra = docs.sparkSession.sparkContext.broadcast(model), extra or []
-    schema = ", ".join([f"`{f.name}` {f.dataType.simpleString()}" for f in docs.select("doc_id", *extra).schema] + ["score double"])
+    schema = ", ".join([f"`{f.name}` {f.dataType.simpleString()}" for f in docs.select("doc_id", *extra).schema] + [f"`{name}` double"])
 
     def run(batches):
         for batch, texts in text_slices(batches):
             kept = [batch.column(batch.schema.get_field_index(c)) for c in ["doc_id", *extra]]
-            yield pa.RecordBatch.from_arrays([*kept, pa.array(shared.value.scores(texts))], names=["doc_id", *extra, "score"])
+            yield pa.RecordBatch.from_arrays([*kept, pa.array(shared.value.scores(texts))], names=["doc_id", *extra, name])
 
     return docs.select(*dict.fromkeys(["doc_id", "text", *extra])).mapInArrow(run, schema)
 
@@ -278,4 +278,4 @@ def op4_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pipeline stage: documents scored at the threshold or above go."""
     model = train_on(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"), crc_bucket("doc_id", 3) != 1)
-    return score_documents(docs, model, [c for c in docs.columns if c != "doc_id"]).where(F.col("score") < THRESHOLD).select(*docs.columns)
+    return score_documents(docs, model, [c for c in docs.columns if c != "doc_id"], "_toxicity").where(F.col("_toxicity") < THRESHOLD).select(*docs.columns)
