@@ -164,24 +164,24 @@ def train_on(docs: DataFrame, keep, per_language: int = SAMPLE_PER_LANGUAGE) ->
     return fit_languages([r.text for r in rows], [r.lang for r in rows])
 
 
-def predict(docs: DataFrame, model: LanguageModel, extra: list[str] | None = None) -> DataFrame:
-    """lang_pred, score and accepted of every text beside doc_id and the columns `extra`. Null text or no letter: `und`, 0, rejected."""
+def predict(docs: DataFrame, model: LanguageModel, extra: list[str] | None = None, names: tuple[str, str, str] = ("lang_pred", "score", "accepted")) -> DataFrame:
+    """Language, score and acceptance of every text, under the given names, beside doc_id and the columns `extra`. Null text or no letter: `und`, 0, rejected."""
     spark = docs.sparkSession
     ship(spark)
     shared = spark.sparkContext.broadcast(model)
     extra = extra or []
-    schema = ", ".join([f"`{f.name}` {f.dataType.simpleString()}" for f in docs.select("doc_id", *extra).schema] + ["lang_pred string", "score double", "accepted boolean"])
+    schema = ", ".join([f"`{f.name}` {f.dataType.simpleString()}" for f in docs.select("doc_id", *extra).schema] + [f"`{n}` {t}" for n, t in zip(names, ("string", "double", "boolean"), strict=True)])
 
     def run(batches):
         model = shared.value
-        names = np.array([*model.languages, UNKNOWN], dtype=object)
+        known = np.array([*model.languages, UNKNOWN], dtype=object)
         for batch, texts in text_slices(batches):
             lettered = pc.match_substring_regex(texts, r"\p{L}").to_numpy(zero_copy_only=False)
             p = model.scores(texts) if model.languages else np.zeros((len(texts), 1))
             best = np.where(lettered & bool(model.languages), p.argmax(axis=1), len(model.languages))
             score = np.where(lettered, p.max(axis=1), 0.0)
             kept = [batch.column(batch.schema.get_field_index(c)) for c in ["doc_id", *extra]]
-            yield pa.RecordBatch.from_arrays([*kept, pa.array(names[best], pa.string()), pa.array(score), pa.array((best < len(model.languages)) & (score >= model.floor))], names=["doc_id", *extra, "lang_pred", "score", "accepted"])
+            yield pa.RecordBatch.from_arrays([*kept, pa.array(known[best], pa.string()), pa.array(score), pa.array((best < len(model.languages)) & (score >= model.floor))], names=["doc_id", *extra, *names])
 
     needed = list(dict.fromkeys(["doc_id", "text", *extra]))
     return docs.select(*needed).mapInArrow(run, schema)
@@ -197,4 +197,4 @@ def keep_recognised(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
     """Pipeline stage: rejected documents go. The model learns from the whole documents table of sf_dir, by the same rule as op2."""
     model = train_on(table(spark, sf_dir, "documents"), crc_bucket("doc_id", 5) != 0)
     others = [c for c in docs.columns if c != "doc_id"]
-    return predict(docs, model, others).where("accepted").select(*docs.columns)
+    return predict(docs, model, others, ("_lang", "_lang_score", "_lang_accepted")).where("_lang_accepted").select(*docs.columns)

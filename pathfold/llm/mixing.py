@@ -80,7 +80,7 @@ def _digits(rows: int) -> int:
 
 
 def with_copies(docs: DataFrame, target_entropy: float = TARGET_ENTROPY, max_repeats: float = MAX_REPEATS) -> tuple[DataFrame, DataFrame]:
-    """docs with the number of `copies` of every row, and the plan per source. A null source counts as the empty name.
+    """docs with the number of `_copies` of every row, and the plan per source. A null source counts as the empty name.
 
     The decision on a row needs only its key and one small row of its source, so texts stay where they are. Rows of one doc_id are decided alike.
     """
@@ -90,11 +90,11 @@ def with_copies(docs: DataFrame, target_entropy: float = TARGET_ENTROPY, max_rep
     plan, _ = cut(mixing_plan(sizes, target_entropy, max_repeats), "mixing-plan")
     limits, _ = cut(_cutoffs(keyed, plan, _digits(keyed.count())), "mixing-cutoffs")
     drop_path(docs.sparkSession, path)
-    limits = limits.select(F.col("source").alias("of_source"), "whole", "cutoff")
+    limits = limits.select(F.col("source").alias("_source"), F.col("whole").alias("_whole"), F.col("cutoff").alias("_cutoff"))
     if limits.count() <= BROADCAST_SOURCES:
         limits = F.broadcast(limits)
-    out = docs.join(limits, F.coalesce(docs["source"], F.lit("")) == limits["of_source"]).withColumn("copies", (F.col("whole") + F.when(permutation_key() <= F.col("cutoff"), 1).otherwise(0)).cast("int"))
-    return out.select(*docs.columns, "copies"), plan
+    out = docs.join(limits, F.coalesce(docs["source"], F.lit("")) == limits["_source"]).withColumn("_copies", (F.col("_whole") + F.when(permutation_key() <= F.col("_cutoff"), 1).otherwise(0)).cast("int"))
+    return out.select(*docs.columns, "_copies"), plan
 
 
 def mixed_order(docs: DataFrame, block_tokens: int = BLOCK_TOKENS, **options) -> DataFrame:
@@ -103,7 +103,7 @@ def mixed_order(docs: DataFrame, block_tokens: int = BLOCK_TOKENS, **options) ->
     Streams of a source are cut at equal token counts, one part per block. Sums run over hash buckets first, so no source is one group.
     """
     counted, _ = with_copies(docs, **options)
-    narrow = counted.select("doc_id", F.coalesce("source", F.lit("")).alias("source"), token_count(F.col("text")).alias("n_tokens"), F.explode(F.sequence(F.lit(0), F.col("copies") - 1)).alias("copy"))
+    narrow = counted.select("doc_id", F.coalesce("source", F.lit("")).alias("source"), token_count(F.col("text")).alias("n_tokens"), F.explode(F.sequence(F.lit(0), F.col("_copies") - 1)).alias("copy"))
     emitted, _ = cut(narrow.withColumn("key", permutation_key(F.col("copy"))), "mixed-copies")
     digits = _digits(emitted.count())
     emitted = emitted.withColumn("bucket", F.substring("key", 1, digits))
@@ -126,7 +126,7 @@ def op7_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
 def repeat_by_weight(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pipeline stage: every document once per pass of its source, all columns kept; none is lost."""
     counted, _ = with_copies(docs)
-    return counted.withColumn("copy", F.explode(F.sequence(F.lit(1), F.col("copies")))).select(*docs.columns)
+    return counted.withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("_copies")))).select(*docs.columns)
 
 
 ORACLE_SQL = f"""
