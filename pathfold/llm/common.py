@@ -55,7 +55,9 @@ def text_slices(batches: Iterator[pa.RecordBatch], column: str = "text", limit:
     for batch in batches:
         raw = batch.column(batch.schema.get_field_index(column))
         for a, b in slices(raw, limit):
-            yield batch.slice(a, b - a), pc.fill_null(raw.slice(a, b - a).cast(pa.large_string()), "")
+            # taking the rows gives offsets that start at 0: lower-casing kernels misread a cast slice whose offsets do not
+            own = raw.slice(a, b - a).take(pa.array(np.arange(b - a))).cast(pa.large_string())
+            yield batch.slice(a, b - a), pc.fill_null(own, "")
             trim()
 
 

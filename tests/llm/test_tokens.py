@@ -109,3 +109,14 @@ def test_fingerprint_frame(spark):
     assert {(r.doc_id, r.n_chars, r.edited_sha256) for r in got} == wanted
     assert fingerprints.fingerprint_documents(docs.where("false")).count() == 0
     assert fingerprints.fingerprint_documents(docs.where("doc_id = 3")).first().near_next == 1.0
+
+
+def test_slices_keep_texts_intact():
+    import pyarrow.compute as pc
+
+    from pathfold.llm.common import text_slices
+
+    rows = ["É" * k + " Wörter" for k in range(200)] + [None, ""]
+    batch = pa.RecordBatch.from_pydict({"text": pa.array(rows, pa.string())}).slice(3)
+    lowered = [x for _, t in text_slices(iter([batch]), limit=500) for x in pc.utf8_lower(t).to_pylist()]
+    assert lowered == [(x or "").lower() for x in rows[3:]]
