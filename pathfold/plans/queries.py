@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
-from pyspark.sql.functions import pandas_udf, udtf
+from pyspark.sql.functions import PandasUDFType, pandas_udf, udtf
 
 from pathfold.functions import algebra as A
 from pathfold.functions.properties import levels
@@ -334,11 +334,11 @@ query(f"SELECT p_partkey FROM part WHERE p_partkey IN ({PARTS_FROM_1})", "join_s
 query(f"SELECT p_partkey FROM part WHERE p_partkey NOT IN ({PARTS_FROM_1})", "join_anti_unreached")(lambda s, d: load(s, d, "part").join(_from_part_1(s, d), F.col("p_partkey") == F.col("dst"), "left_anti").select("p_partkey"))
 
 
-@query(f"WITH {HALVES} SELECT coalesce(a.src, b.src) AS src, coalesce(a.dst, b.dst) AS dst, a.label AS before, b.label AS after FROM a FULL JOIN b ON a.src = b.src AND a.dst = b.dst WHERE a.label IS DISTINCT FROM b.label")
+@query(f"WITH {HALVES} SELECT coalesce(a.src, b.src) AS src, coalesce(a.dst, b.dst) AS dst, coalesce(a.label, -1) AS before, coalesce(b.label, -1) AS after FROM a FULL JOIN b ON a.src = b.src AND a.dst = b.dst WHERE a.label IS DISTINCT FROM b.label")
 def join_full_outer_diff(s, d):
     a, b = _halves(s, d)
     j = a.withColumnRenamed("label", "before").join(b.withColumnRenamed("label", "after"), ["src", "dst"], "full")
-    return j.where(~F.col("before").eqNullSafe(F.col("after")))
+    return j.where(~F.col("before").eqNullSafe(F.col("after"))).fillna(-1, ["before", "after"])
 
 
 SHIP_ALL = f"WITH {O.SHIP}"
@@ -355,14 +355,14 @@ def _regions(s, d):
 
 REGIONS = f"FROM ({O.SHORTEST}) it JOIN nation a ON it.src = a.n_nationkey JOIN nation b ON it.dst = b.n_nationkey"
 for kind in ("rollup", "cube"):
-    query(f"SELECT a.n_regionkey AS from_region, b.n_regionkey AS to_region, min(label) AS label, grouping(a.n_regionkey, b.n_regionkey)::BIGINT AS level {REGIONS} GROUP BY {kind.upper()} (a.n_regionkey, b.n_regionkey)", f"agg_{kind}_region")(
-        lambda s, d, kind=kind: getattr(_regions(s, d), kind)("from_region", "to_region").agg(F.min("label").alias("label"), F.grouping_id().alias("level"))
+    query(f"SELECT coalesce(a.n_regionkey, -1) AS from_region, coalesce(b.n_regionkey, -1) AS to_region, min(label) AS label, grouping(a.n_regionkey, b.n_regionkey)::BIGINT AS level {REGIONS} GROUP BY {kind.upper()} (a.n_regionkey, b.n_regionkey)", f"agg_{kind}_region")(
+        lambda s, d, kind=kind: getattr(_regions(s, d), kind)("from_region", "to_region").agg(F.min("label").alias("label"), F.grouping_id().alias("level")).fillna(-1, ["from_region", "to_region"])
     )
 
 
-@query(f"SELECT a.n_regionkey AS from_region, b.n_regionkey AS to_region, max(label) AS label {REGIONS} GROUP BY GROUPING SETS ((a.n_regionkey), (b.n_regionkey))")
+@query(f"SELECT coalesce(a.n_regionkey, -1) AS from_region, coalesce(b.n_regionkey, -1) AS to_region, max(label) AS label {REGIONS} GROUP BY GROUPING SETS ((a.n_regionkey), (b.n_regionkey))")
 def agg_grouping_sets(s, d):
-    return s.sql("SELECT from_region, to_region, max(label) AS label FROM {it} GROUP BY GROUPING SETS ((from_region), (to_region))", it=_regions(s, d))
+    return s.sql("SELECT from_region, to_region, max(label) AS label FROM {it} GROUP BY GROUPING SETS ((from_region), (to_region))", it=_regions(s, d)).fillna(-1, ["from_region", "to_region"])
 
 
 TYPES = ("click", "error", "purchase", "signup", "view")
@@ -379,10 +379,10 @@ query(O.of(O.SHORTEST, "src, dst, ntile(4) OVER (PARTITION BY src ORDER BY label
 query(f"WITH {O.PERT} SELECT src, dst, label FROM e", "win_lead_edges")(lambda s, d: G.pert(s, d).select("src", "dst", "label"))
 
 
-@query("SELECT o_orderkey, date_diff('day', lag(o_orderdate) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey)::DATE, o_orderdate::DATE) AS gap FROM orders")
+@query("SELECT o_orderkey, coalesce(date_diff('day', lag(o_orderdate) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey)::DATE, o_orderdate::DATE), -1) AS gap FROM orders")
 def win_lag_gap(s, d):
     w = Window.partitionBy("o_custkey").orderBy("o_orderdate", "o_orderkey")
-    return load(s, d, "orders").select("o_orderkey", F.datediff(F.to_date("o_orderdate"), F.to_date(F.lag("o_orderdate").over(w))).cast("long").alias("gap"))
+    return load(s, d, "orders").select("o_orderkey", F.coalesce(F.datediff(F.to_date("o_orderdate"), F.to_date(F.lag("o_orderdate").over(w))).cast("long"), F.lit(-1)).alias("gap"))
 
 
 
@@ -450,12 +450,7 @@ def udf_scalar_compose(s, d):
 
 @query(COMPOSED)
 def udaf_merge(s, d):
-    import pandas as pd
-
-    @pandas_udf("long")
-    def least(v: pd.Series) -> int:
-        return int(v.min())
-
+    least = pandas_udf(lambda v: int(v.min()), "long", PandasUDFType.GROUPED_AGG)
     a, b = _halves(s, d)
     return products(a, b, A.shortest).groupBy("src", "dst").agg(least("label").alias("label"))
 

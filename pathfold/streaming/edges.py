@@ -17,7 +17,13 @@ def event_stream(spark: SparkSession, d: str, files_per_trigger: int = 1) -> Dat
     """The events table as a stream, one file a batch."""
     ship(spark)
     table = spark.read.parquet(f"{d}/events.parquet")
-    return spark.readStream.schema(table.schema).option("maxFilesPerTrigger", files_per_trigger).parquet(f"{d}/events.parquet*")
+    stream = spark.readStream.schema(table.schema).option("maxFilesPerTrigger", files_per_trigger).parquet(f"{d}/events.parquet*")
+    # event times carry no zone; they count as UTC in whatever zone the session has
+    return stream.withColumn("ts", F.expr("timestamp_micros(timestampdiff(MICROSECOND, TIMESTAMP_NTZ'1970-01-01 00:00:00', cast(ts AS TIMESTAMP_NTZ)))"))
+
+
+def _utc(column: str) -> F.Column:
+    return F.expr(f"cast(timestampadd(MICROSECOND, unix_micros({column}), TIMESTAMP_NTZ'1970-01-01 00:00:00') AS STRING)")
 
 
 def drain(stream: DataFrame, mode: str, name: str) -> DataFrame:
@@ -38,13 +44,13 @@ def drain(stream: DataFrame, mode: str, name: str) -> DataFrame:
 def tumbling(spark: SparkSession, d: str, width: str = "1 day", slide: str | None = None) -> DataFrame:
     s = event_stream(spark, d).withWatermark("ts", "1 hour")
     w = F.window("ts", width, slide) if slide else F.window("ts", width)
-    counted = s.groupBy(w.alias("w"), "event_type").agg(F.count("*").alias("n")).select(F.col("w.start").cast("string").alias("starts"), "event_type", "n")
+    counted = s.groupBy(w.alias("w"), "event_type").agg(F.count("*").alias("n")).select(_utc("w.start").alias("starts"), "event_type", "n")
     return drain(counted, "complete", "windows")
 
 
 def sessions(spark: SparkSession, d: str, gap: str = "2 days") -> DataFrame:
     s = event_stream(spark, d).withWatermark("ts", "1 hour")
-    counted = s.groupBy(F.session_window("ts", gap).alias("w"), "user_id").agg(F.count("*").alias("n")).select("user_id", F.col("w.start").cast("string").alias("starts"), "n")
+    counted = s.groupBy(F.session_window("ts", gap).alias("w"), "user_id").agg(F.count("*").alias("n")).select("user_id", _utc("w.start").alias("starts"), "n")
     return drain(counted, "complete", "sessions")
 
 
