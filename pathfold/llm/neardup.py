@@ -16,7 +16,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from pathfold.llm.common import cut, drop_path, ship, table
-from pathfold.llm.components import components
+from pathfold.llm.components import components, join_roots
 
 COSINE, SAMPLE, PER_LIST, MOST_LISTS, MARGIN, SUBSPACES, CODES, MEMBER_BLOCK = 0.9, 20_000, 256, 4096, 0.16, 8, 256, 4096
 
@@ -121,19 +121,6 @@ def _batch(columns: list[list]) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, _KINDS, strict=True)], names=[x.split()[0] for x in PLACED.split(", ")])
 
 
-def _join_roots(root: np.ndarray, i: np.ndarray, j: np.ndarray) -> None:
-    """Union of all pairs, in place."""
-    while len(i):
-        a, b = root[i], root[j]
-        differ = a != b
-        if not differ.any():
-            return
-        i, j, a, b = i[differ], j[differ], a[differ], b[differ]
-        np.minimum.at(root, np.maximum(a, b), np.minimum(a, b))
-        while (root[root] != root).any():
-            root[:] = root[root]
-
-
 def _links(shared):
     """Links of one block of one list: per vector the linked copies found here, and a forest that spans the links."""
 
@@ -169,7 +156,7 @@ def _links(shared):
                 far = far[[not (home[i[f]] in visits[j[f]] and home[i[f]] < here) for f in far]] if len(far) else far
                 np.add.at(found, i[far], copies[j[far]])
                 np.add.at(found, j[far], copies[i[far]])
-                _join_roots(root, i, j)
+                join_roots(root, i, j)
         counted, joined = np.flatnonzero(found), np.flatnonzero(root != np.arange(len(root)))
         return pa.table({
             "node": pa.array(np.concatenate([node[counted], node[joined]])),

@@ -152,7 +152,7 @@ def _shared(part: pa.Table) -> pa.Table:
         some = np.flatnonzero(np.diff(at))
         if len(some):
             made = [_rows(len(some), range=np.zeros(len(some), np.int64), home=homes[some], kind=np.ones(len(some), np.int32), **{k: [v[at[s] : at[s + 1]].tobytes() for s in some] for k, v in (("hash", h), ("who", who), ("df", df))})]
-    return pa.concat_tables([docs.cast(PARTS), *[pa.Table.from_batches(made)][: len(made)]])
+    return pa.concat_tables([docs.cast(PARTS), pa.Table.from_batches(made, PARTS)])
 
 
 SETS = pa.schema([("doc_id", pa.int64()), ("n", pa.int64()), ("node", pa.int64()), ("sig2", pa.int64()), ("prefix", pa.list_(pa.int64())), ("lone", pa.int64()), ("shared", pa.binary())])
@@ -224,6 +224,8 @@ def compare(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     return joined.mapInArrow(_overlaps, "a long, b long, na long, nb long, overlap long")
 
 
+#: A common shingle at these positions leaves enough behind it for the threshold.
+REACH = f"{100 + PERCENT} * (1 + least({{n}} - {{pos}} - 1, {{m}} - {{at}} - 1)) >= {PERCENT} * ({{n}} + {{m}})"
 LINKED = f"{100 + PERCENT} * overlap >= {PERCENT} * (na + nb)"
 
 
@@ -311,13 +313,13 @@ def link_components(docs: DataFrame) -> DataFrame:
     sets, path = cut(live, "live-sets")
     scratch.append(path)
     post = sets.where(F.size("prefix") > 0).select("node", "n", F.posexplode("prefix").alias("k", "h"), "lone").select("h", "node", "n", (F.col("k") + F.col("lone")).alias("pos"))
-    many = post.groupBy("h").agg(F.count("*").alias("members"), *[F.min(F.struct(F.xxhash64("node", F.lit(r)).alias("r"), F.col("node"), F.col("n"))).alias(f"lead{r}") for r in range(STAR_ROUNDS)]).where("members > 1")
-    lists, path = cut(post.join(many, "h").select("h", "node", "n", "pos", "members", *[F.col(f"lead{r}.node").alias(f"lead{r}") for r in range(STAR_ROUNDS)], *[F.col(f"lead{r}.n").alias(f"s{r}") for r in range(STAR_ROUNDS)]), "lists")
+    many = post.groupBy("h").agg(F.count("*").alias("members"), *[F.min(F.struct(F.xxhash64("node", F.lit(r)).alias("r"), F.col("node"), F.col("n"), F.col("pos"))).alias(f"lead{r}") for r in range(STAR_ROUNDS)]).where("members > 1")
+    lists, path = cut(post.join(many, "h").select("h", "node", "n", "pos", "members", *[F.col(f"lead{r}.node").alias(f"lead{r}") for r in range(STAR_ROUNDS)], *[F.col(f"lead{r}.n").alias(f"s{r}") for r in range(STAR_ROUNDS)], *[F.col(f"lead{r}.pos").alias(f"p{r}") for r in range(STAR_ROUNDS)]), "lists")
     scratch.append(path)
     # every member against the leaders of its lists
     star = None
     for r in range(STAR_ROUNDS):
-        one = lists.where(F.col("node") != F.col(f"lead{r}")).select(F.least("node", f"lead{r}").alias("a"), F.greatest("node", f"lead{r}").alias("b"), F.when(F.col("node") < F.col(f"lead{r}"), F.col("n")).otherwise(F.col(f"s{r}")).alias("na"), F.when(F.col("node") < F.col(f"lead{r}"), F.col(f"s{r}")).otherwise(F.col("n")).alias("nb"))
+        one = lists.where(F.col("node") != F.col(f"lead{r}")).where(REACH.format(n="n", pos="pos", m=f"s{r}", at=f"p{r}")).select(F.least("node", f"lead{r}").alias("a"), F.greatest("node", f"lead{r}").alias("b"), F.when(F.col("node") < F.col(f"lead{r}"), F.col("n")).otherwise(F.col(f"s{r}")).alias("na"), F.when(F.col("node") < F.col(f"lead{r}"), F.col(f"s{r}")).otherwise(F.col("n")).alias("nb"))
         star = one if star is None else star.unionByName(one)
     star = star.where(f"least(na, nb) * 100 >= greatest(na, nb) * {PERCENT}").distinct()
     answers, path = cut(compare(star, sets), "leader-answers")
@@ -329,8 +331,8 @@ def link_components(docs: DataFrame) -> DataFrame:
     # lists that still have members of several components get more leaders; most of their members join at the first that is like them
     for seeds in MORE_LEADERS:
         left = open_members(lists, settled)
-        heads = left.groupBy("h").agg(*[F.min(F.struct(F.xxhash64("node", F.lit(r)).alias("r"), F.col("node"), F.col("n"), F.col("comp"))).alias(f"x{r}") for r in seeds])
-        tried = left.join(heads.select("h", F.explode(F.array_distinct(F.array(*[F.struct(F.col(f"x{r}.node").alias("node"), F.col(f"x{r}.n").alias("n"), F.col(f"x{r}.comp").alias("comp")) for r in seeds]))).alias("x")), "h").where("comp <> x.comp")
+        heads = left.groupBy("h").agg(*[F.min(F.struct(F.xxhash64("node", F.lit(r)).alias("r"), F.col("node"), F.col("n"), F.col("comp"), F.col("pos"))).alias(f"x{r}") for r in seeds])
+        tried = left.join(heads.select("h", F.explode(F.array_distinct(F.array(*[F.struct(F.col(f"x{r}.node").alias("node"), F.col(f"x{r}.n").alias("n"), F.col(f"x{r}.comp").alias("comp"), F.col(f"x{r}.pos").alias("pos")) for r in seeds]))).alias("x")), "h").where("comp <> x.comp").where(REACH.format(n="n", pos="pos", m="x.n", at="x.pos"))
         lower = F.col("node") < F.col("x.node")
         tried = tried.select(F.least("node", "x.node").alias("a"), F.greatest("node", "x.node").alias("b"), F.when(lower, F.col("n")).otherwise(F.col("x.n")).alias("na"), F.when(lower, F.col("x.n")).otherwise(F.col("n")).alias("nb"))
         tried = tried.where(f"least(na, nb) * 100 >= greatest(na, nb) * {PERCENT}").distinct()
@@ -370,10 +372,13 @@ def op10_jaccard_components(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def keep_one_of_each(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pipeline stage: of each component the row of the smallest doc_id stays (of rows with one doc_id, one)."""
+    """Pipeline stage: of each component the document of the smallest doc_id stays; a repeated row stays once.
+
+    Rows with one doc_id but other texts are judged by that id together. Components of null ids alone stay whole.
+    """
     found = link_components(docs)
-    kept = found.where(F.col("doc_id").eqNullSafe(F.col("component_id"))).select("doc_id").distinct().withColumn("kept", F.lit(True))
-    return docs.dropDuplicates(["doc_id"]).join(kept, "doc_id", "left_semi").select(*docs.columns)
+    kept = found.where(F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.col("doc_id").alias("_kept")).distinct()
+    return docs.join(kept, docs["doc_id"].eqNullSafe(kept["_kept"]), "left_semi").dropDuplicates(["doc_id", "text"]).select(*docs.columns)
 
 
 ORACLE_SQL = f"""

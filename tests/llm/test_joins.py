@@ -173,3 +173,13 @@ def test_pipeline(spark):
         assert {r.doc_id for r in out.collect()} <= set(before)
         docs = out
     assert pipeline.run(spark, d).agg(F.countDistinct("doc_id")).first()[0] == docs.select("doc_id").distinct().count()
+
+
+def test_components_in_one_task_and_in_rounds(spark):
+    from pathfold.llm.components import components
+
+    pairs = [(int(a), int(b)) for a, b in RNG.integers(0, 300, (220, 2))] + [(k, k + 1) for k in range(1000, 1040)]
+    edges = spark.createDataFrame(pairs, "a long, b long")
+    one, many = ({r.node: r.comp for r in components(edges, one_task=n)[0].collect()} for n in (10**6, 0))
+    assert one == many and one[1040] == 1000
+    assert components(edges.where("false"))[0].count() == 0
