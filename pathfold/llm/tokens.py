@@ -54,8 +54,6 @@ class Encoder:
 
     def _unit(self, unit: str) -> list[int]:
         """Ids of one pre-token, straight from the merge model."""
-        if self.kind == "word":
-            unit = unit.lower()
         if not unit.isalnum() or not unit.isascii():
             unit = "".join(map(BYTE_CHARS.__getitem__, unit.encode()))
         return [t.id for t in self.merge(unit)]
@@ -71,7 +69,8 @@ class Encoder:
                 rows.append([])
                 continue
             row = []
-            for unit in find(piece):
+            # the word vocabulary lower-cases before it splits, which turns 'S into a unit of its own
+            for unit in find(piece.lower() if self.kind == "word" else piece):
                 got = units.get(unit)
                 if got is None:
                     got = units[unit] = tuple(self._unit(unit))

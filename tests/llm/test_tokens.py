@@ -24,6 +24,17 @@ def test_ids_equal_the_library(name, kind):
         assert ids[at[i] : at[i + 1]].tolist() == coder.model.encode(text, add_special_tokens=False).ids, repr(text)
 
 
+@pytest.mark.parametrize(("name", "kind"), [("word_bpe_49k.json", "word"), ("byte_bpe_50k.json", "byte")])
+def test_ids_after_an_apostrophe_equal_the_library(name, kind):
+    ends = ["s", "t", "re", "ve", "m", "ll", "d", "Reilly", "Malley", "Dell", "Étoile", "7", "!S", ""]
+    rows = [f"{word}'{shown}" for word in ("IT", "don", "O", "É", "x1", "a b", "") for end in ends for shown in (end, end.upper(), end.title())]
+    rows += ["IT'S O'Reilly's, DON'T! WE'RE 'RE''S'Dx", "L'Émile D'ÉTÉ'S"]
+    coder = Encoder(vocabulary(name), kind)
+    ids, at = coder.encode(pa.array(rows, pa.large_string()))
+    for i, text in enumerate(rows):
+        assert ids[at[i] : at[i + 1]].tolist() == coder.model.encode(text, add_special_tokens=False).ids, repr(text)
+
+
 def test_blocks_round_trip(tmp_path):
     rng = np.random.default_rng(1)
     for n in (0, 1, 5, 1024, 1025, 70_000):
