@@ -308,7 +308,7 @@ def main_text(root: Node, constant=frozenset(), slot_of: dict[int, int] | None =
         region = [k for k in region if k[3] * 2 <= len(k[1])] or region
     fixed = sum(len(t) for _, t, f, _ in region if f)
     if fixed and (top == 0 or fixed <= OWN_SHARE * sum(len(t) for _, t, *_ in region)):
-        region = [k for k in region if not k[2]]
+        region = [k for k in region if not k[2]] or region  # constants never empty a page
     return " ".join(t for _, t, *_ in region)
 
 
@@ -377,11 +377,12 @@ def _placed(batches):
 def induce(pages: DataFrame) -> tuple[DataFrame, list[str]]:
     """One row per host with at least LEAST_PAGES different pages: host, template and its constant (slot, text hash) pairs.
 
-    Every page counts. A host's distinct skeletons are merged in SALTS parts before they meet, so a host with a third of all pages
+    Every different page counts once, so copies of one article do not make its blocks constant. A host's distinct skeletons are merged in SALTS parts before they meet, so a host with a third of all pages
     is no single group; its constants are counts with partial sums. Returns also the scratch paths.
     """
-    survey, first = cut(pages.where("host <> ''").select("host", "html").mapInArrow(_survey, "host string, tree string, node array<int>, hash array<long>, page long"), "page-survey")
-    sizes = survey.groupBy("host").agg(F.count("*").alias("pages"), F.approx_count_distinct("page").alias("different")).where(F.col("different") >= LEAST_PAGES)
+    surveyed = pages.where("host <> ''").select("host", "html").mapInArrow(_survey, "host string, tree string, node array<int>, hash array<long>, page long")
+    survey, first = cut(surveyed.dropDuplicates(["host", "page"]), "page-survey")
+    sizes = survey.groupBy("host").agg(F.count("*").alias("pages")).where(F.col("pages") >= LEAST_PAGES)
     trees = survey.groupBy("host", "tree").agg(F.count("*").alias("n")).join(sizes, "host", "left_semi")
     partial = trees.withColumn("salt", F.pmod(F.xxhash64("tree"), F.lit(SALTS))).groupBy("host", "salt").applyInPandas(_merge_group, "host string, tree string")
     templates, second = cut(partial.groupBy("host").applyInPandas(_merge_group, "host string, tree string").withColumnRenamed("tree", "template"), "page-templates")

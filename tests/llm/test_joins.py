@@ -142,6 +142,17 @@ def test_page_text(spark):
     assert html.extract_pages(spark.createDataFrame([], "page_id long, url string, html string")).count() == 0
 
 
+def test_copies_of_a_plain_page_keep_their_text(spark):
+    plain = "<html><body><div>Masthead</div><p>{0} is told here</p><p>and {0} goes on</p></body></html>"
+    copied = [(k, "https://a.org/x", plain.format("copy")) for k in range(40)]
+    others = [(100 + k, "https://a.org/y", plain.format(f"other {k}")) for k in range(4)]
+    same = [(200 + k, "https://b.org/", f"<html><body><p>The only text</p><!-- {k} --></body></html>") for k in range(5)]
+    found = {r.page_id: r.text for r in html.extract_pages(spark.createDataFrame(copied + others + same, "page_id long, url string, html string")).collect()}
+    assert {found[k] for k in range(40)} == {"copy is told here and copy goes on"}
+    assert [found[100 + k] for k in range(4)] == [f"other {k} is told here and other {k} goes on" for k in range(4)]
+    assert {found[200 + k] for k in range(5)} == {"The only text"}
+
+
 def test_tree_matching_aligns_moved_and_new_parts():
     a = html.skeleton(html.parse("<body><div class=x><p>1</p></div><ul><li>2</li></ul></body>"))[0]
     b = html.skeleton(html.parse("<body><div class=new>0</div><div class=x><p>1</p><p>3</p></div><ul><li>2</li></ul></body>"))[0]
