@@ -49,7 +49,7 @@ NAME_PARTS = re.compile(r"[A-Z]?[a-z]+|[A-Z]+(?![a-z])")
 @dataclass(slots=True)
 class Node:
     tag: str
-    name: str = ""  # class and id, as the label shows them
+    name: str = ""  # class and id, cut as the label shows them
     dropped: bool = False
     main: int = 0  # 2: an article, 1: another sign of the main region
     header: bool = False
@@ -63,8 +63,8 @@ def _traits(tag: str, attributes: str) -> tuple[str, bool, int, bool]:
     for m in ATTRIBUTES.finditer(attributes):
         got.setdefault(m[1].lower(), unescape(m[2] or m[3] or m[4] or ""))
     name = " ".join(x for x in (got.get("class", ""), got.get("id", "")) if x)
-    name = " ".join(re.sub(r"\d+", "0", name).split())[:60]
     parts = {p.lower() for p in NAME_PARTS.findall(name)}
+    name = " ".join(re.sub(r"\d+", "0", name).split())[:60]
     role = got.get("role", "").lower()
     wide = tag in ("html", "body", "article", "main") or role == "main"
     hidden = "hidden" in got or got.get("aria-hidden", "").lower() == "true" or re.search(r"display\s*:\s*none", got.get("style", ""), re.I) is not None

@@ -153,6 +153,15 @@ def test_copies_of_a_plain_page_keep_their_text(spark):
     assert {found[200 + k] for k in range(5)} == {"The only text"}
 
 
+def test_names_behind_long_class_lists_count():
+    long = "col-xs-12 col-sm-12 col-md-8 col-lg-8 offset-lg-2 section-wrapper"
+    page = "<body><div class='{0}' id='{1}'><p>Kept words</p></div><div class='{0}' id='{2}'><p>Other words</p></div></body>"
+    assert html.main_text(html.parse(page.format(long, "text1", "comments"))) == "Kept words"
+    assert html.main_text(html.parse(page.format(long, "content", "more"))) == "Kept words"
+    assert html.main_text(html.parse(f"<body><p>Kept words</p><div class='{long} sidebar'>Other words</div></body>")) == "Kept words"
+    assert len(html._traits("div", f" class='{long}' id='content'")[0]) == 60
+
+
 def test_tree_matching_aligns_moved_and_new_parts():
     a = html.skeleton(html.parse("<body><div class=x><p>1</p></div><ul><li>2</li></ul></body>"))[0]
     b = html.skeleton(html.parse("<body><div class=new>0</div><div class=x><p>1</p><p>3</p></div><ul><li>2</li></ul></body>"))[0]
