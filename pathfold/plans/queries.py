@@ -100,6 +100,13 @@ def bom_cost(s, d):
     return found.join(load(s, d, "part"), F.col("dst") == F.col("p_partkey")).groupBy("src").agg(F.round(F.sum(F.col("label") * F.col("p_retailprice")), 2).alias("cost"))
 
 
+@query(f"SELECT src, sum(label * round(p_retailprice * 100)::BIGINT)::BIGINT AS cents FROM ({O.BOM_COUNTS}) it JOIN part ON dst = p_partkey GROUP BY src")
+def bom_cost_all(s, d):
+    """The rolled-up price of every part and assembly of the bill of materials, in whole cents."""
+    found = closure(G.bom(s, d), A.parts_count).df
+    return found.join(load(s, d, "part"), F.col("dst") == F.col("p_partkey")).groupBy("src").agg(F.sum(F.col("label") * F.round(F.col("p_retailprice") * 100).cast("long")).alias("cents"))
+
+
 def _times(df: DataFrame) -> DataFrame:
     return df.select("src", "dst", F.col("label.dep").cast("string").alias("dep"), F.col("label.arr").cast("string").alias("arr"))
 
