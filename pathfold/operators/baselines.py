@@ -44,15 +44,26 @@ def recursive_sql(edges: DataFrame, alg_fold: str, chain: str, max_hops: int = 5
         SELECT src, dst, {alg_fold}(label) AS label FROM walks GROUP BY src, dst LIMIT {most_rows}""".replace(f" LIMIT {most_rows}", ""))
 
 
-def enumerate_then_fold(edges: DataFrame, along, across, max_hops: int) -> DataFrame:
-    """For operators without distributivity: list every path label up to max_hops edges, then fold. `along` chains columns, `across` aggregates."""
-    step = edges.select("src", "dst", "label")
-    total, last = step, step
-    for _ in range(max_hops - 1):
-        last, _ = cut(last.alias("l").join(step.alias("r"), F.col("l.dst") == F.col("r.src")).select(F.col("l.src"), F.col("r.dst"), along(F.col("l.label"), F.col("r.label")).alias("label")), "walks")
-        if last.isEmpty():
+def enumerate_then_fold(edges: DataFrame, along, across) -> DataFrame:
+    """For operators without distributivity: list the label of every path, then fold. `along` chains columns, `across` aggregates.
+
+    Acyclic graphs only: growth ends with the longest path, and a walk that comes back to its start is refused.
+    """
+    spark = edges.sparkSession
+    step, path = cut(edges.select("src", "dst", "label"), "walks")
+    last = step
+    written: dict[str, tuple] = {}  # one scan per type that chaining gives, whatever the number of rounds
+    while True:
+        rows, back = last.agg(F.count("*"), F.count(F.when(F.col("src") == F.col("dst"), 1))).first()
+        if back:
+            raise growing.NonAbsorptiveGraphError("a cycle has endlessly many walks; list the paths of acyclic graphs only")
+        if not rows:
             break
-        total = total.unionByName(last)
+        written.setdefault(last.schema.json(), (last.schema, []))[1].append(path)
+        last, path = cut(last.alias("l").join(step.alias("r"), F.col("l.dst") == F.col("r.src")).select(F.col("l.src"), F.col("r.dst"), along(F.col("l.label"), F.col("r.label")).alias("label")), "walks")
+    total = step.limit(0)
+    for schema, paths in written.values():
+        total = total.unionByName(spark.read.schema(schema).parquet(*paths))
     return total.groupBy("src", "dst").agg(across(F.col("label")).alias("label"))
 
 

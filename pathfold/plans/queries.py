@@ -194,7 +194,7 @@ def doc_turn_span(s, d):
 SELECT conv_id, src, dst, label::DOUBLE AS label FROM r""")
 def fold_without_distributivity(s, d):
     """Average over paths of their sums: averaging does not distribute, so paths are listed first."""
-    df = baselines.enumerate_then_fold(G.turns(s, d), lambda a, b: a + b, F.avg, 40)
+    df = baselines.enumerate_then_fold(G.turns(s, d), lambda a, b: a + b, F.avg)
     return df.select("src.conv_id", F.col("src.turn").alias("src"), F.col("dst.turn").alias("dst"), "label")
 
 

@@ -103,6 +103,17 @@ def test_recursive_sql(spark):
     assert pairs(found)[1, 4] == 46
 
 
+def test_listed_paths_have_no_length_bound(spark):
+    chain = edges(spark, [(k, k + 1, k) for k in range(45)])
+    found = baselines.enumerate_then_fold(chain, lambda a, b: a + b, F.avg)
+    assert pairs(found) == {(i, j): sum(range(i, j)) for i in range(45) for j in range(i + 1, 46)}
+    two = baselines.enumerate_then_fold(edges(spark, [(1, 2, 1), (1, 3, 4), (2, 4, 1), (3, 4, 4)]), lambda a, b: a + b, F.avg)
+    assert pairs(two)[1, 4] == 5
+    with pytest.raises(growing.NonAbsorptiveGraphError):
+        baselines.enumerate_then_fold(edges(spark, FOUR), lambda a, b: a + b, F.avg)
+    assert baselines.enumerate_then_fold(edges(spark, []), lambda a, b: a + b, F.avg).count() == 0
+
+
 def test_condensed_components(spark):
     e = edges(spark, [(1, 2, 1), (2, 1, 1), (2, 3, 1)])
     assert {(r.src, r.dst) for r in baselines.condense_scc(e).collect()} == {(1, 1), (1, 2), (2, 1), (2, 2), (1, 3), (2, 3), (3, 3)}
