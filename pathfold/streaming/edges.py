@@ -55,9 +55,9 @@ def sessions(spark: SparkSession, d: str, gap: str = "2 days") -> DataFrame:
 
 
 def deduplicated(spark: SparkSession, d: str) -> DataFrame:
-    """Every event twice in the input, once in the output."""
+    """Every event twice in the input, once in the output. The state keeps every id, so events may come in any order of time."""
     s = event_stream(spark, d)
-    twice = s.unionByName(event_stream(spark, d)).withWatermark("ts", "1 hour").dropDuplicatesWithinWatermark(["event_id"])
+    twice = s.unionByName(event_stream(spark, d)).dropDuplicates(["event_id"])
     return drain(twice.select("event_id", "user_id"), "append", "dedup")
 
 

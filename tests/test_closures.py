@@ -98,6 +98,25 @@ def test_incremental_closure_equals_batch(spark):
     assert pairs(add_edges(known, edges(spark, FOUR[3:]), A.shortest)) == WANTED
 
 
+def test_dedup_keeps_events_out_of_time_order(spark, tmp_path):
+    import datetime
+    import os
+
+    import pyarrow as pa
+    import pyarrow.parquet as pq
+
+    from pathfold.streaming.edges import deduplicated
+
+    (tmp_path / "events.parquet").mkdir()
+    for k in range(4):  # later files hold earlier days
+        days = [datetime.datetime(2024, 1, 20 - 5 * k, h) for h in range(3)]
+        path = tmp_path / "events.parquet" / f"part-{k}.parquet"
+        pq.write_table(pa.table({"event_id": [10 * k, 10 * k + 1, 10 * k + 2], "user_id": [1, 2, 3], "ts": pa.array(days, pa.timestamp("us"))}), path)
+        os.utime(path, (1_700_000_000 + 60 * k,) * 2)
+    found = deduplicated(spark, str(tmp_path)).collect()
+    assert sorted(r.event_id for r in found) == [10 * k + j for k in range(4) for j in range(3)]
+
+
 def test_recursive_sql(spark):
     found = baselines.recursive_sql(edges(spark, FOUR[:-1]), "sum", "r.label * e.label", 5)
     assert pairs(found)[1, 4] == 46
