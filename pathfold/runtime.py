@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import gc
+import re
 import tempfile
 import uuid
 import zipfile
@@ -10,11 +11,19 @@ from pathlib import Path
 
 from pyspark.sql import DataFrame, SparkSession
 
+BATCH_BYTES = 8 << 20
 _shipped: set[str] = set()
 
 
+def bound_batches(spark: SparkSession, most: int = BATCH_BYTES) -> None:
+    """Lower the session's limit on the bytes of one Arrow batch: 10,000 rows of text at a time would be held several times over."""
+    if spark._jsparkSession.sessionState().conf().arrowMaxBytesPerBatch() > most:
+        spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(most))
+
+
 def ship(spark: SparkSession) -> None:
     """Make this package importable in the session's Python workers, whatever their working folder; once per application."""
+    bound_batches(spark)
     context = spark.sparkContext
     if context.applicationId in _shipped:
         return
@@ -28,10 +37,12 @@ def ship(spark: SparkSession) -> None:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder named by spark.checkpoint.dir; only where it is unset (tests, local mode) a fresh local one."""
+    """The folder named by spark.checkpoint.dir; only where it is unset, and only in local mode, a fresh local one."""
     named = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if named:
         return named.rstrip("/")
+    if not re.fullmatch(r"local(\[.*\])?", spark.sparkContext.master):
+        raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
     made = f"file://{tempfile.mkdtemp(prefix='pathfold-shared-')}"
     spark.sparkContext.setCheckpointDir(made)
     return made
