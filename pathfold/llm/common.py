@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 
 from pathfold.runtime import cut, drop_path, fresh_path, load, ship  # noqa: F401
 
-SLICE_BYTES = 3 << 20
+SLICE_BYTES, TRIM_BYTES = 3 << 20, 24 << 20
 _trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
 
 
@@ -52,13 +52,19 @@ def trim() -> None:
 
 def text_slices(batches: Iterator[pa.RecordBatch], column: str = "text", limit: int = SLICE_BYTES) -> Iterator[tuple[pa.RecordBatch, pa.Array]]:
     """Rows of about `limit` bytes of text at a time, with the texts as large strings; only one such slice is copied at once."""
+    handled = 0
     for batch in batches:
         raw = batch.column(batch.schema.get_field_index(column))
         for a, b in slices(raw, limit):
             # taking the rows gives offsets that start at 0: lower-casing kernels misread a cast slice whose offsets do not
             own = raw.slice(a, b - a).take(pa.array(np.arange(b - a))).cast(pa.large_string())
+            handled += own.nbytes
             yield batch.slice(a, b - a), pc.fill_null(own, "")
-            trim()
+            del own
+            if handled >= TRIM_BYTES:
+                trim()
+                handled = 0
+    trim()
 
 
 def list_bounds(lists: pa.Array) -> tuple[pa.Array, np.ndarray]:

@@ -9,19 +9,20 @@ from __future__ import annotations
 
 import hashlib
 from bisect import bisect_left
+from collections.abc import Iterator
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
-import pyarrow.compute as pc
 import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from pathfold.llm.common import table, text_of
+from pathfold.llm.common import table, text_slices
 
 SMALLEST, NORMAL, LARGEST, HARD, EASY = 32, 64, 256, np.uint32(0xFE000000), np.uint32(0xF8000000)
 GEAR = np.random.default_rng(9).integers(0, 1 << 32, 256, dtype=np.uint32)
-BUCKET_BYTES = 4 << 20
+SCAN, RANGE_BYTES, MOST_RANGES, SAMPLED = 1 << 20, 32 << 20, 50_000, 16
 
 
 def gear_hashes(data: np.ndarray) -> np.ndarray:
@@ -33,15 +34,24 @@ def gear_hashes(data: np.ndarray) -> np.ndarray:
     return h
 
 
+def candidates(data: bytes) -> tuple[list[int], list[int]]:
+    """Places whose hash meets the easy mask, and those of them that meet the hard one; long texts are hashed a stretch at a time."""
+    raw, easy, hard = np.frombuffer(data, np.uint8), [], []
+    for at in range(0, len(raw), SCAN):
+        before = min(at, SMALLEST - 1)  # the window's bytes ahead of the stretch
+        h = gear_hashes(raw[at - before : at + SCAN])[before:]
+        spots = np.flatnonzero((h & EASY) == 0)
+        hard += (spots[(h[spots] & HARD) == 0] + at).tolist()
+        easy += (spots + at).tolist()
+    return easy, hard
+
+
 def chunk_ends(data: bytes) -> list[int]:
     """Ends of the chunks of one text. No boundary is tested within 32 bytes of a chunk's start, so each depends on that chunk alone."""
     size = len(data)
     if size <= SMALLEST:
         return [size] if size else []
-    h = gear_hashes(np.frombuffer(data, np.uint8))
-    easy = np.flatnonzero((h & EASY) == 0)
-    hard = easy[(h[easy] & HARD) == 0].tolist()
-    easy = easy.tolist()
+    easy, hard = candidates(data)
     ends, start = [], 0
     while size - start > SMALLEST:
         low, mid, high = start + SMALLEST, start + NORMAL, min(start + LARGEST, size)
@@ -84,64 +94,94 @@ def edited(text: str, following: str) -> str:
 
 
 RESULT = "doc_id long, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double"
+FLUSH_BYTES = 2 << 20
+
+
+def _result(rows: list[tuple]) -> pa.RecordBatch:
+    kinds = [{"long": pa.int64(), "string": pa.string(), "double": pa.float64()}[k.split()[1]] for k in RESULT.split(", ")]
+    return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), kinds, strict=True)], names=[k.split()[0] for k in RESULT.split(", ")])
+
 
+def _stream(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """One range of ids in descending order, then its guest: the document that follows the range. Holds two documents and one batch.
 
-def _group(rows: pa.Table) -> pa.Table:
-    """One range of ids, in descending order; its guests are the document that follows the range."""
-    rows = rows.combine_chunks()
-    order = pc.sort_indices(pa.table({"g": rows["guest"].cast(pa.int8()), "d": rows["doc_id"], "t": rows["text"]}), sort_keys=[("g", "ascending"), ("d", "descending"), ("t", "ascending")])
-    rows = rows.take(order)
-    ids, texts = rows["doc_id"].to_pylist(), rows["text"].to_pylist()
-    own = len(texts) - int(pc.sum(rows["guest"]).as_py() or 0)
-    out: dict[str, list] = {k.split()[0]: [] for k in RESULT.split(", ")}
-    prints = [digests(t.encode("utf-8", "surrogatepass")) for t in texts[: own + 1]]
-    for i in range(own):
-        j = i + 1 if i + 1 < len(texts) else 0
-        changed = edited(texts[i], texts[j]).encode("utf-8", "surrogatepass")
+    A lone range has no guest; its first document follows its last.
+    """
+    held: list[tuple] = []
+    size, first, now, closed = 0, None, None, False
+
+    def compare(following: tuple) -> None:
+        nonlocal size
+        key, text, own = now
+        changed = edited(text, following[1]).encode("utf-8", "surrogatepass")
         new = digests(changed)
-        values = (ids[i], len(texts[i]), hashlib.sha256(changed).hexdigest(), written(prints[i]), written(new), likeness(prints[i], new), likeness(prints[i], prints[j]))
-        for column, value in zip(out.values(), values, strict=True):
-            column.append(value)
-    return pa.table(out, schema=pa.schema([("doc_id", pa.int64()), ("n_chars", pa.int64()), *[(k, pa.string()) for k in list(out)[2:5]], ("near_edited", pa.float64()), ("near_next", pa.float64())]))
+        held.append((key, len(text), hashlib.sha256(changed).hexdigest(), written(own), written(new), likeness(own, new), likeness(own, following[2])))
+        size += 18 * (len(own) + len(new)) + 200
+
+    for batch, texts in text_slices(batches):
+        for key, guest, text in zip(batch.column(1).to_pylist(), batch.column(0).to_pylist(), texts.to_pylist(), strict=True):
+            if closed:
+                break  # further rows of the guest's id
+            here = (key, text, digests(text.encode("utf-8", "surrogatepass")))
+            first = first or here
+            if now is not None:
+                compare(here)
+            now, closed = here, guest
+            if size >= FLUSH_BYTES:
+                yield _result(held)
+                held, size = [], 0
+    if now is not None and not closed:
+        compare(first)
+    if held:
+        yield _result(held)
+
+
+def range_heads(docs: DataFrame) -> list[int]:
+    """Largest ids of about equal ranges of text, descending; every one is the id of a document.
+
+    Found from a sample of ids and text sizes by a hash of the id: at most about SAMPLED rows a range and MOST_RANGES ranges, whatever the input.
+    """
+    rows, size, top = docs.agg(F.count("*"), F.sum(F.octet_length("text")), F.max("doc_id")).first()
+    if top is None:
+        return []
+    wanted = max((size or 0) // RANGE_BYTES + 1, 2 * int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+    wanted = min(wanted, rows // 8 + 1, MOST_RANGES)
+    if wanted == 1:
+        return [top]
+    share = min(1.0, SAMPLED * wanted / rows)
+    picked = docs.where(F.col("doc_id").isNotNull() & (F.pmod(F.xxhash64("doc_id", F.lit(9)), F.lit(1 << 30)) < int(share * (1 << 30)) + 1))
+    found = picked.select("doc_id", (F.coalesce(F.octet_length("text"), F.lit(0)) + 64).cast("long").alias("size")).toPandas().sort_values("doc_id", ascending=False)
+    filled = found["size"].cumsum().to_numpy()
+    cuts = np.searchsorted(filled, filled[-1] * np.arange(1, wanted) / wanted) if len(filled) else []
+    return sorted({top, *found["doc_id"].to_numpy()[cuts].tolist()}, reverse=True)
 
 
 def fingerprint_documents(docs: DataFrame) -> DataFrame:
     """Fingerprints of every text, of its edited text, and their likeness.
 
     Null text is empty; a null doc_id comes after the smallest; rows of one doc_id are in order of text; a table of one document is
-    followed by itself; an empty table gives no row. Ranges of ids are cut at quantiles, and the first document of each range is also
-    sent to the range before it, so texts move once and no range needs another. Memory: one range, about 4 MB of text or one document.
+    followed by itself; an empty table gives no row; other columns are ignored. Ranges of ids hold about equal amounts of text, and the
+    first document of each range is also sent to the range before it, so texts move once and no range needs another.
     """
-    spark = docs.sparkSession
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    rows, size, top = docs.agg(F.count("*"), F.sum(F.octet_length("text")), F.max("doc_id")).first()
-    wanted = max(1, min((size or 0) // BUCKET_BYTES + 1, rows // 8 + 1))
-    wanted = max(wanted, min(rows // 8 + 1, 6 * int(spark.conf.get("spark.sql.shuffle.partitions"))))
-    heads = [top]
-    if wanted > 1 and top is not None:
-        found = docs.agg(F.percentile_approx("doc_id", [i / wanted for i in range(1, wanted)], 20 * wanted)).first()[0]
-        heads = sorted({top, *found}, reverse=True)
-    rising = np.array(heads[::-1] if top is not None else [], np.int64)
-    following = {h: i - 1 for i, h in enumerate(heads) if i} | ({heads[0]: len(heads) - 1} if len(heads) > 1 else {})
-
-    def deal(batches):
-        for batch in batches:
-            texts, ids = text_of(batch), batch.column(0)
-            known = ids.is_valid().to_numpy(zero_copy_only=False)
-            values = pc.fill_null(ids, 0).to_numpy(zero_copy_only=False)
-            bucket = np.full(len(values), max(0, len(rising) - 1), np.int64)
-            bucket[known] = len(rising) - 1 - np.searchsorted(rising, values[known])
-            guest = np.flatnonzero(known & np.isin(values, list(following)))
-            for picked, where, mark in ((None, bucket, False), (guest, np.array([following[v] for v in values[guest].tolist()], np.int64), True)):
-                if len(where):
-                    at = slice(None) if picked is None else picked
-                    yield pa.RecordBatch.from_arrays(
-                        [pa.array(where), pa.array(np.full(len(where), mark)), pa.array(values[at], mask=~known[at]), (texts if picked is None else texts.take(pa.array(picked))).cast(pa.string())],
-                        names=["bucket", "guest", "doc_id", "text"],
-                    )
-
-    dealt = docs.mapInArrow(deal, "bucket long, guest boolean, doc_id long, text string")
-    return dealt.groupBy("bucket").applyInArrow(_group, RESULT)
+    heads = range_heads(docs)
+    spark, n = docs.sparkSession, max(1, len(heads))
+    rising = np.array(heads[::-1], np.int64)
+
+    @F.pandas_udf("int")
+    def range_of(ids: pd.Series) -> pd.Series:
+        known = ids.notna().to_numpy()
+        out = np.full(len(ids), n - 1)
+        out[known] = n - 1 - np.searchsorted(rising, ids[known].to_numpy().astype(np.int64))
+        return pd.Series(out)
+
+    dealt = docs.select("doc_id", "text", range_of("doc_id").alias("range") if n > 1 else F.lit(0).alias("range")).withColumn("guest", F.lit(False))
+    if n > 1:
+        before = spark.createDataFrame([(h, (i - 1) % n) for i, h in enumerate(heads)], "head long, range int")
+        guests = docs.join(F.broadcast(before), docs["doc_id"] == before["head"]).select("doc_id", "text", "range", F.lit(True).alias("guest"))
+        dealt = dealt.unionByName(guests)
+    ordered = dealt.repartitionById(n, "range").sortWithinPartitions("guest", F.desc_nulls_last("doc_id"), F.coalesce("text", F.lit("")))
+    return ordered.select("guest", "doc_id", "text").mapInArrow(_stream, RESULT)
 
 
 def op9_chunk_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:

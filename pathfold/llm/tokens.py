@@ -1,7 +1,7 @@
 """Exact tokenisation of whole texts at corpus speed, with public BPE vocabularies.
 
 Both vocabularies split text before merging, and never merge over a space. A text is therefore cut before each space and only the
-distinct pieces are encoded; ids are gathered back by piece. Texts for which the cut could matter (runs of white space, strings
+distinct pieces are split into units, whose ids are kept; ids are gathered back by piece. Texts for which the cut could matter (runs of white space, strings
 of special tokens) are encoded whole. The result equals Tokenizer.encode(text, add_special_tokens=False).ids.
 """
 
@@ -10,7 +10,7 @@ from __future__ import annotations
 import gc
 import os
 import re
-from itertools import chain
+from itertools import chain, repeat
 
 import numpy as np
 import pyarrow as pa
@@ -19,7 +19,8 @@ import regex
 
 from pathfold.llm.common import encode_words, list_bounds, ragged
 
-CACHE_PIECES = 1_000_000
+#: Units whose ids a worker keeps (about 60 MB); beyond them it starts anew.
+CACHE_UNITS, MARK = 400_000, "\0"
 #: The split patterns stored in the two vocabulary files.
 SPLITS = {
     "word": r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+",
@@ -29,7 +30,7 @@ SPLITS = {
 _SHOWN = {b for b in range(256) if 33 <= b <= 126 or 161 <= b <= 172 or b >= 174}
 BYTE_CHARS = [chr(b) if b in _SHOWN else chr(256 + sum(x not in _SHOWN for x in range(b))) for b in range(256)]
 #: Latin-1 letters are stable under NFC and have one-to-one lower case; pieces with any other sign take the library's full path.
-LATIN = re.compile(r"[\x21-\x7e\x20\n\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u00ff]*").fullmatch
+LATIN = re.compile(r"[\0\x21-\x7e\x20\n\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u00ff]*").fullmatch
 
 
 class Encoder:
@@ -43,60 +44,69 @@ class Encoder:
         self.merge = self.model.model.tokenize
         self.prefix = " " if kind == "byte" else ""
         self.uncut = r"<\||[\s\x1c-\x1f\x85\p{Z}]{2}|[\s\x1c-\x1f\x85\p{Z}]$" if kind == "byte" else r"<\|"
-        self.find = regex.compile(SPLITS[kind]).findall
+        self.find = regex.compile(SPLITS[kind].replace(r"[^\s", rf"[^\s{MARK}") + f"|{MARK}").findall
         self._reset()
 
     def _reset(self) -> None:
-        self.known: dict[str, int] = {}
-        self.units: dict[str, tuple[int, ...]] = {}
+        """Unit 0 is the mark between pieces, without ids."""
+        self.units: dict[str, int] = {MARK: 0}
         self.ids = np.zeros(0, np.uint32)
-        self.starts, self.lengths = np.zeros(0, np.int64), np.zeros(0, np.int64)
+        self.starts, self.lengths = np.zeros(1, np.int64), np.zeros(1, np.int64)
 
     def _unit(self, unit: str) -> list[int]:
         """Ids of one pre-token, straight from the merge model."""
-        if not unit.isalnum() or not unit.isascii():
+        if unit.isascii() and unit[1:].isalnum() and unit[0] == " ":
+            unit = BYTE_CHARS[32] + unit[1:]
+        elif not unit.isalnum() or not unit.isascii():
             unit = "".join(map(BYTE_CHARS.__getitem__, unit.encode()))
         return [t.id for t in self.merge(unit)]
 
-    def _learn(self, pieces: list[str]) -> None:
-        units, find = self.units, self.find
+    def _learn(self, units: list[str]) -> None:
         gc.disable()  # hundreds of thousands of small lists, none of them cyclic
-        rows: list[list[int]] = []
-        odd = []
-        for i, piece in enumerate(pieces):
-            if not LATIN(piece):
-                odd.append(i)
-                rows.append([])
-                continue
-            row = []
-            # the word vocabulary lower-cases before it splits, which turns 'S into a unit of its own
-            for unit in find(piece.lower() if self.kind == "word" else piece):
-                got = units.get(unit)
-                if got is None:
-                    got = units[unit] = tuple(self._unit(unit))
-                row += got
-            rows.append(row)
-        for i, x in zip(odd, self.model.encode_batch_fast([pieces[i] for i in odd], add_special_tokens=False), strict=True):
-            rows[i] = x.ids
+        rows = list(map(self._unit, units))
         n = np.fromiter(map(len, rows), np.int64, len(rows))
-        flat = np.fromiter(chain.from_iterable(rows), np.uint32, int(n.sum()))
-        base = len(self.ids)
-        self.ids = np.concatenate([self.ids, flat])
-        self.starts = np.concatenate([self.starts, base + np.cumsum(n) - n])
+        self.starts = np.concatenate([self.starts, len(self.ids) + np.cumsum(n) - n])
         self.lengths = np.concatenate([self.lengths, n])
+        self.ids = np.concatenate([self.ids, np.fromiter(chain.from_iterable(rows), np.uint32, int(n.sum()))])
         gc.enable()
-        at = len(self.known)
-        self.known.update(zip(pieces, range(at, at + len(pieces)), strict=True))
+        at = len(self.units)
+        self.units.update(zip(units, range(at, at + len(units)), strict=True))
 
-    def _slots(self, pieces: list[str]) -> np.ndarray:
-        missing = [p for p in pieces if p not in self.known]
+    def _slots(self, found: list[str]) -> np.ndarray:
+        """Number of each unit, after learning the new ones."""
+        slots = np.fromiter(map(self.units.get, found, repeat(-1)), np.int64, len(found))
+        missing = np.flatnonzero(slots < 0).tolist()
         if missing:
-            if len(self.known) + len(missing) > CACHE_PIECES:
+            new = list(dict.fromkeys(map(found.__getitem__, missing)))
+            if len(self.units) > 1 and len(self.units) + len(new) > CACHE_UNITS:
                 self._reset()
-                missing = pieces
-            self._learn(list(dict.fromkeys(missing)))
-        known = self.known
-        return np.fromiter((known[p] for p in pieces), np.int64, len(pieces))
+                return self._slots(found)
+            self._learn(new)
+            slots[missing] = np.fromiter(map(self.units.__getitem__, map(found.__getitem__, missing)), np.int64, len(missing))
+        return slots
+
+    def _pieces(self, pieces: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """Flat ids of the pieces and their bounds. All pieces are split in one pass, with a mark between them."""
+        joined, odd = MARK.join(pieces), []
+        if joined.count(MARK) != len(pieces) - 1 or not LATIN(joined):
+            odd = [i for i, piece in enumerate(pieces) if MARK in piece or not LATIN(piece)]
+            pieces = pieces.copy()
+            whole = [x.ids for x in self.model.encode_batch_fast([pieces[i] for i in odd], add_special_tokens=False)]
+            for i in odd:
+                pieces[i] = ""
+            joined = MARK.join(pieces)
+        # the word vocabulary lower-cases before it splits, which turns 'S into a unit of its own
+        slots = self._slots(self.find(joined.lower() if self.kind == "word" else joined))
+        lengths = self.lengths[slots]
+        ids = self.ids[ragged(self.starts[slots], lengths)]
+        bounds = np.concatenate([[0], np.cumsum(lengths)[slots == 0], [len(ids)]])
+        if odd:
+            where = np.repeat(bounds[odd], [len(x) for x in whole])
+            ids = np.insert(ids, where, np.fromiter(chain.from_iterable(whole), np.uint32, len(where)))
+            more = np.zeros(len(pieces) + 1, np.int64)
+            more[np.array(odd) + 1] = [len(x) for x in whole]
+            bounds = bounds + np.cumsum(more)
+        return ids, bounds
 
     def encode(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """Flat ids of all texts and row bounds, without end ids."""
@@ -104,22 +114,22 @@ class Encoder:
             return np.zeros(0, np.uint32), np.zeros(1, np.int64)
         # two white-space signs in a row may belong to one group, so such texts are not cut
         whole = pc.match_substring_regex(texts, self.uncut).to_numpy(zero_copy_only=False)
-        plain = pc.if_else(pa.array(whole), pa.scalar("", pa.large_string()), texts)
+        plain = pc.if_else(pa.array(whole), pa.scalar("", pa.large_string()), texts) if whole.any() else texts
         flat, bounds = list_bounds(pc.split_pattern(plain, " "))
         codes, pieces = encode_words(flat)
-        first = np.zeros(len(codes), bool)
-        first[bounds[:-1]] = True
-        width = len(pieces)
         names = pieces.to_pylist()
         if self.prefix:
-            used = np.unique(np.concatenate([codes[~first], codes[first] + width]))
+            # a text's first piece has no space before it
+            width = len(names)
+            codes[bounds[:-1]] += width
+            used = np.flatnonzero(np.bincount(codes, minlength=2 * width))
             slot_of = np.zeros(2 * width, np.int64)
-            slot_of[used] = self._slots([self.prefix + names[u] if u < width else names[u - width] for u in used])
-            slots = slot_of[np.where(first, codes + width, codes)]
-        else:
-            slots = self._slots(names)[codes]
-        lengths = self.lengths[slots]
-        ids = self.ids[ragged(self.starts[slots], lengths)]
+            slot_of[used] = np.arange(len(used))
+            names = [self.prefix + names[u] if u < width else names[u - width] for u in used.tolist()]
+            codes = slot_of[codes]
+        known, at = self._pieces(names)
+        lengths = np.diff(at)[codes]
+        ids = known[ragged(at[codes], lengths)]
         rows = np.concatenate([[0], np.cumsum(lengths)])[bounds]
         if whole.any():
             parts = [ids[rows[i] : rows[i + 1]] for i in range(len(texts))]

@@ -7,11 +7,12 @@ import zlib
 import numpy as np
 import pyarrow as pa
 import pytest
+from pyspark.sql import functions as F
 
 from pathfold.llm import fingerprints, frames, packing
 from pathfold.llm.tokens import Encoder, vocabulary
 
-SIGNS = ["a", "B", "é", " ", "  ", "\n", "\t", "'s", "1", "́", " ", "<|endoftext|>", "Σ", "!!", "漢", "😀", "İ", "\x85", "\x1c", "ß", "the", "Word"]
+SIGNS = ["a", "B", "é", " ", "  ", "\n", "\t", "'s", "1", "́", " ", "<|endoftext|>", "Σ", "!!", "漢", "😀", "İ", "\x85", "\x1c", "\0", "ß", "the", "Word"]
 
 
 @pytest.mark.parametrize(("name", "kind"), [("word_bpe_49k.json", "word"), ("byte_bpe_50k.json", "byte")])
@@ -122,6 +123,59 @@ def test_fingerprint_frame(spark):
     assert fingerprints.fingerprint_documents(docs.where("doc_id = 3")).first().near_next == 1.0
 
 
+def plain_chunks(data):
+    """Boundaries from a plain rolling sum, place by place, of the last 32 bytes."""
+    h = [sum(int(fingerprints.GEAR[data[i - age]]) << age for age in range(min(32, i + 1))) & 0xFFFFFFFF for i in range(len(data))]
+    out, start = [], 0
+    while start < len(data):
+        end = None
+        for i in range(start + 32, min(start + 256, len(data))):
+            zeros = 7 if i < start + 64 else 5
+            if h[i] >> (32 - zeros) == 0:
+                end = i + 1
+                break
+        end = len(data) if len(data) - start <= 32 else end or min(start + 256, len(data))
+        out.append(data[start:end])
+        start = end
+    return out
+
+
+def plain_likeness(own, other):
+    total = sum(len(c) for c in set(own))
+    return sum(len(c) for c in set(own) & set(other)) / total if total else float(not other)
+
+
+def test_chunks_equal_the_plain_form(monkeypatch):
+    rng = np.random.default_rng(3)
+    for n in (0, 1, 31, 32, 33, 64, 65, 256, 257, 300, 5000):
+        data = rng.integers(97, 123, n, dtype=np.uint8).tobytes()
+        for scan in (1 << 20, 100, 40):  # stretches do not change the places
+            monkeypatch.setattr(fingerprints, "SCAN", scan)
+            assert fingerprints.chunk_ends(data) == np.cumsum([len(c) for c in plain_chunks(data)]).astype(int).tolist()
+
+
+def test_fingerprints_equal_brute_force(spark):
+    import xxhash
+
+    rnd = random.Random(8)
+    words = ["ab", "cde", "é", "漢字", "long-word", "\n"]
+    rows = [(k, " ".join(rnd.choice(words) for _ in range(rnd.randint(0, 150)))) for k in range(0, 600, 3)] + [(None, "no id " * 30), (6, None), (6, "again " * 40), (9, "")]
+    rows += [(1000 + k, "the same words in every copy " * 9) for k in range(40)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").withColumn("guest", F.lit("clash")).withColumn("range", F.lit("clash")).repartition(7)
+    found = sorted((r.doc_id or -1, r.n_chars, r.edited_sha256, r.fingerprint, r.edited_fingerprint, r.near_edited, r.near_next) for r in fingerprints.fingerprint_documents(docs).collect())
+    ordered = sorted(((k, t or "") for k, t in rows), key=lambda r: (r[0] is None, -(r[0] or 0), r[1]))
+    print_of = lambda chunks: " ".join(sorted(f"{xxhash.xxh64_hexdigest(c)}{len(c):02x}" for c in set(chunks)))
+    wanted = []
+    for i, (key, text) in enumerate(ordered):
+        following = ordered[(i + 1) % len(ordered)][1]
+        half = len(text) // 2
+        changed = (text[: len(text) - half] + following[:half]).encode()
+        a, b, c = plain_chunks(text.encode()), plain_chunks(changed), plain_chunks(following.encode())
+        wanted.append((key or -1, len(text), hashlib.sha256(changed).hexdigest(), print_of(a), print_of(b), plain_likeness(a, b), plain_likeness(a, c)))
+    assert len(fingerprints.range_heads(docs)) > 5
+    assert found == sorted(wanted)
+
+
 def test_slices_keep_texts_intact():
     import pyarrow.compute as pc
 
