@@ -25,7 +25,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from pathfold.llm.common import cut, fresh_path, table, text_slices
-from pathfold.llm.tokens import encoder, vocabulary, with_end
+from pathfold.llm.tokens import ENCODE_BYTES, encoder, vocabulary, with_end
 
 MAGIC, BLOCK, PERCENTILE = b"PFOR1\0\0\0", 1024, 0.98
 HEAD, BLOCK_HEAD = struct.Struct("<8sIQQQ"), struct.Struct("<IHHB")
@@ -166,7 +166,7 @@ def write_token_files(docs: DataFrame, path: str, vocab: str, kind: str = "word"
             return row
 
         coder = encoder(vocab, kind)
-        for batch, texts in text_slices(batches):
+        for batch, texts in text_slices(batches, limit=ENCODE_BYTES):
             ids, rows = with_end(*coder.encode(texts), end_id)
             keys = batch.column(batch.schema.get_field_index(order_by))
             held.append((pc.fill_null(keys, 0).to_numpy(zero_copy_only=False), pc.is_null(keys).to_numpy(zero_copy_only=False), np.diff(rows), ids))

@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from pathfold.llm.common import cut, ragged, ship, table, text_slices
-from pathfold.llm.tokens import encoder, vocabulary, with_end
+from pathfold.llm.tokens import ENCODE_BYTES, encoder, vocabulary, with_end
 
 CAPACITY, FLOOR, LAST_CLASS = 2048, 128, 128
 PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, class int, pid int, rank long"
@@ -55,7 +55,7 @@ def cut_pieces(docs: DataFrame, vocab: str, kind: str = "byte", end_id: int = 1,
         pid = TaskContext.get().partitionId()
         seen = np.zeros(LAST_CLASS + 1, np.int64)
         coder = encoder(vocab, kind)
-        for batch, texts in text_slices(batches):
+        for batch, texts in text_slices(batches, limit=ENCODE_BYTES):
             ids, rows = with_end(*coder.encode(texts), end_id)
             counts = np.diff(rows)
             doc, start, length = cut_lengths(counts, capacity)

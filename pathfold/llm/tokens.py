@@ -10,7 +10,7 @@ from __future__ import annotations
 import gc
 import os
 import re
-from itertools import chain, repeat
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -20,7 +20,7 @@ import regex
 from pathfold.llm.common import encode_words, list_bounds, ragged
 
 #: Units whose ids a worker keeps (about 60 MB); beyond them it starts anew.
-CACHE_UNITS, MARK = 400_000, "\0"
+CACHE_UNITS, MARK, ENCODE_BYTES = 1_000_000, "\0", 8 << 20
 #: The split patterns stored in the two vocabulary files.
 SPLITS = {
     "word": r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+",
@@ -30,6 +30,8 @@ SPLITS = {
 _SHOWN = {b for b in range(256) if 33 <= b <= 126 or 161 <= b <= 172 or b >= 174}
 BYTE_CHARS = [chr(b) if b in _SHOWN else chr(256 + sum(x not in _SHOWN for x in range(b))) for b in range(256)]
 #: Latin-1 letters are stable under NFC and have one-to-one lower case; pieces with any other sign take the library's full path.
+SHOWN = {b: c for b, c in enumerate(BYTE_CHARS) if b}  # the mark between units stays
+LETTERS = "^[A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u00ff]+$"
 LATIN = re.compile(r"[\0\x21-\x7e\x20\n\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u00ff]*").fullmatch
 
 
@@ -49,44 +51,39 @@ class Encoder:
 
     def _reset(self) -> None:
         """Unit 0 is the mark between pieces, without ids."""
-        self.units: dict[str, int] = {MARK: 0}
+        self.units = pa.array([MARK], pa.large_string())
         self.ids = np.zeros(0, np.uint32)
         self.starts, self.lengths = np.zeros(1, np.int64), np.zeros(1, np.int64)
 
-    def _unit(self, unit: str) -> list[int]:
-        """Ids of one pre-token, straight from the merge model."""
-        if unit.isascii() and unit[1:].isalnum() and unit[0] == " ":
-            unit = BYTE_CHARS[32] + unit[1:]
-        elif not unit.isalnum() or not unit.isascii():
-            unit = "".join(map(BYTE_CHARS.__getitem__, unit.encode()))
-        return [t.id for t in self.merge(unit)]
-
-    def _learn(self, units: list[str]) -> None:
+    def _learn(self, units: pa.Array) -> None:
+        """Ids of new pre-tokens, straight from the merge model."""
         gc.disable()  # hundreds of thousands of small lists, none of them cyclic
-        rows = list(map(self._unit, units))
+        shown = MARK.join(units.to_pylist()).encode().decode("latin-1").translate(SHOWN).split(MARK)
+        rows = list(map(self.merge, shown))
         n = np.fromiter(map(len, rows), np.int64, len(rows))
         self.starts = np.concatenate([self.starts, len(self.ids) + np.cumsum(n) - n])
         self.lengths = np.concatenate([self.lengths, n])
-        self.ids = np.concatenate([self.ids, np.fromiter(chain.from_iterable(rows), np.uint32, int(n.sum()))])
+        self.ids = np.concatenate([self.ids, np.fromiter([t.id for row in rows for t in row], np.uint32, int(n.sum()))])
         gc.enable()
-        at = len(self.units)
-        self.units.update(zip(units, range(at, at + len(units)), strict=True))
-
-    def _slots(self, found: list[str]) -> np.ndarray:
-        """Number of each unit, after learning the new ones."""
-        slots = np.fromiter(map(self.units.get, found, repeat(-1)), np.int64, len(found))
-        missing = np.flatnonzero(slots < 0).tolist()
-        if missing:
-            new = list(dict.fromkeys(map(found.__getitem__, missing)))
-            if len(self.units) > 1 and len(self.units) + len(new) > CACHE_UNITS:
-                self._reset()
-                return self._slots(found)
-            self._learn(new)
-            slots[missing] = np.fromiter(map(self.units.__getitem__, map(found.__getitem__, missing)), np.int64, len(missing))
-        return slots
+        self.units = pa.concat_arrays([self.units, units])
 
-    def _pieces(self, pieces: list[str]) -> tuple[np.ndarray, np.ndarray]:
-        """Flat ids of the pieces and their bounds. All pieces are split in one pass, with a mark between them."""
+    def _slots(self, units: pa.Array) -> np.ndarray:
+        """Number of each of these distinct units, after learning the new ones."""
+        found = pc.index_in(units, value_set=self.units)
+        if found.null_count:
+            if len(self.units) + found.null_count > max(CACHE_UNITS, len(units) + 1):
+                self._reset()
+                found = pc.index_in(units, value_set=self.units)
+            new = pc.is_null(found)
+            base = len(self.units)
+            self._learn(units.filter(new))
+            slots = pc.fill_null(found, 0).to_numpy().astype(np.int64)
+            slots[new.to_numpy(zero_copy_only=False)] = np.arange(base, len(self.units))
+            return slots
+        return found.to_numpy().astype(np.int64)
+
+    def _split(self, pieces: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """Flat ids of pieces that may hold several units, and their bounds. All are split in one pass, with a mark between them."""
         joined, odd = MARK.join(pieces), []
         if joined.count(MARK) != len(pieces) - 1 or not LATIN(joined):
             odd = [i for i, piece in enumerate(pieces) if MARK in piece or not LATIN(piece)]
@@ -96,7 +93,8 @@ class Encoder:
                 pieces[i] = ""
             joined = MARK.join(pieces)
         # the word vocabulary lower-cases before it splits, which turns 'S into a unit of its own
-        slots = self._slots(self.find(joined.lower() if self.kind == "word" else joined))
+        codes, units = encode_words(pa.array(self.find(joined.lower() if self.kind == "word" else joined), pa.large_string()))
+        slots = self._slots(units)[codes]
         lengths = self.lengths[slots]
         ids = self.ids[ragged(self.starts[slots], lengths)]
         bounds = np.concatenate([[0], np.cumsum(lengths)[slots == 0], [len(ids)]])
@@ -108,6 +106,21 @@ class Encoder:
             bounds = bounds + np.cumsum(more)
         return ids, bounds
 
+    def _pieces(self, pieces: pa.Array, lone: np.ndarray) -> pa.Array:
+        """Ids of each distinct piece. Pieces marked in `lone` are single units of Latin letters, with their space."""
+        some, mixed = np.flatnonzero(lone), np.flatnonzero(~lone)
+        ids, bounds = self._split(pieces.take(pa.array(mixed)).to_pylist()) if len(mixed) else (np.zeros(0, np.uint32), np.zeros(1, np.int64))
+        single = pieces.take(pa.array(some))
+        if self.kind == "word":
+            codes, single = encode_words(pc.utf8_lower(single))
+        slots = self._slots(single)
+        slots = slots[codes] if self.kind == "word" else slots
+        starts, lengths = np.empty(len(pieces), np.int64), np.empty(len(pieces), np.int64)
+        starts[some], lengths[some] = self.starts[slots], self.lengths[slots]
+        starts[mixed], lengths[mixed] = len(self.ids) + bounds[:-1], np.diff(bounds)
+        flat = np.concatenate([self.ids, ids])[ragged(starts, lengths)]
+        return pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(lengths)]).astype(np.int32)), pa.array(flat))
+
     def encode(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """Flat ids of all texts and row bounds, without end ids."""
         if not len(texts):
@@ -117,20 +130,20 @@ class Encoder:
         plain = pc.if_else(pa.array(whole), pa.scalar("", pa.large_string()), texts) if whole.any() else texts
         flat, bounds = list_bounds(pc.split_pattern(plain, " "))
         codes, pieces = encode_words(flat)
-        names = pieces.to_pylist()
+        lone = pc.match_substring_regex(pieces, LETTERS).to_numpy(zero_copy_only=False)
         if self.prefix:
             # a text's first piece has no space before it
-            width = len(names)
+            width = len(pieces)
             codes[bounds[:-1]] += width
-            used = np.flatnonzero(np.bincount(codes, minlength=2 * width))
-            slot_of = np.zeros(2 * width, np.int64)
-            slot_of[used] = np.arange(len(used))
-            names = [self.prefix + names[u] if u < width else names[u - width] for u in used.tolist()]
-            codes = slot_of[codes]
-        known, at = self._pieces(names)
-        lengths = np.diff(at)[codes]
-        ids = known[ragged(at[codes], lengths)]
-        rows = np.concatenate([[0], np.cumsum(lengths)])[bounds]
+            used = np.bincount(codes, minlength=2 * width) > 0
+            codes = (np.cumsum(used) - 1)[codes]
+            later, first = (pieces.filter(pa.array(x)) for x in (used[:width], used[width:]))
+            empty = pa.scalar("", pa.large_string())
+            pieces = pa.concat_arrays([pc.binary_join_element_wise(pa.scalar(self.prefix, pa.large_string()), later, empty), first])
+            lone = np.concatenate([lone, lone])[used]
+        found = self._pieces(pieces, lone).take(pa.array(codes))
+        ids = found.flatten().to_numpy()
+        rows = found.offsets.to_numpy().astype(np.int64)[bounds]
         if whole.any():
             parts = [ids[rows[i] : rows[i + 1]] for i in range(len(texts))]
             for i in np.flatnonzero(whole):
