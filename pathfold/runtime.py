@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import gc
 import re
 import tempfile
 import uuid
@@ -12,6 +11,7 @@ from pathlib import Path
 from pyspark.sql import DataFrame, SparkSession
 
 BATCH_BYTES = 8 << 20
+CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
 _shipped: set[str] = set()
 
 
@@ -60,19 +60,21 @@ def drop_path(spark: SparkSession, path: str | None) -> None:
 
 
 def cut(df: DataFrame, label: str = "cut") -> tuple[DataFrame, str]:
-    """Write df to the shared folder and reread it: a lineage cut that outlives any executor. Returns the frame and its path."""
+    """Write df to the shared folder and reread it: a lineage cut that outlives any executor. Returns the frame and its path.
+
+    The write's own shuffle files go when it ends; nothing but the write reads them, and they would stay until the driver collects its garbage.
+    """
     spark = df.sparkSession
     path = fresh_path(spark, label)
-    df.write.parquet(path)
+    kept = spark.conf.get(CLEANUP)
+    spark.conf.set(CLEANUP, "true")
+    try:
+        df.write.parquet(path)
+    finally:
+        spark.conf.set(CLEANUP, kept)
     return spark.read.schema(df.schema).parquet(path), path
 
 
-def release(spark: SparkSession) -> None:
-    """Let the driver drop what it no longer refers to, and with it the shuffle files of finished steps."""
-    gc.collect()
-    spark.sparkContext._jvm.System.gc()
-
-
 def load(spark: SparkSession, folder: str, name: str) -> DataFrame:
     ship(spark)
     return spark.read.parquet(f"{folder}/{name}.parquet")
