@@ -31,14 +31,14 @@ def text_of(batch: pa.RecordBatch, column: str = "text") -> pa.Array:
     return pc.fill_null(got.cast(pa.large_string()), "")
 
 
-def slices(texts: pa.Array, limit: int = SLICE_BYTES) -> Iterator[tuple[int, int]]:
-    """Row ranges [a, b) of about `limit` bytes; a longer row stands alone, nothing is cut."""
+def slices(texts: pa.Array, limit: int = SLICE_BYTES, rows: int | None = None) -> Iterator[tuple[int, int]]:
+    """Row ranges [a, b) of about `limit` bytes and at most `rows` rows; a longer row stands alone, nothing is cut."""
     if not len(texts):
         return
     ends = np.cumsum(pc.fill_null(pc.binary_length(texts), 0).to_numpy(zero_copy_only=False).astype(np.int64))
     a, base = 0, 0
     while a < len(ends):
-        b = max(a + 1, int(np.searchsorted(ends, base + limit, side="right")))
+        b = min(max(a + 1, int(np.searchsorted(ends, base + limit, side="right"))), a + (rows or len(ends)))
         yield a, b
         a, base = b, int(ends[b - 1])
 
@@ -50,12 +50,12 @@ def trim() -> None:
         _trim(0)
 
 
-def text_slices(batches: Iterator[pa.RecordBatch], column: str = "text", limit: int = SLICE_BYTES) -> Iterator[tuple[pa.RecordBatch, pa.Array]]:
+def text_slices(batches: Iterator[pa.RecordBatch], column: str = "text", limit: int = SLICE_BYTES, rows: int | None = None) -> Iterator[tuple[pa.RecordBatch, pa.Array]]:
     """Rows of about `limit` bytes of text at a time, with the texts as large strings; only one such slice is copied at once."""
     handled = 0
     for batch in batches:
         raw = batch.column(batch.schema.get_field_index(column))
-        for a, b in slices(raw, limit):
+        for a, b in slices(raw, limit, rows):
             # taking the rows gives offsets that start at 0: lower-casing kernels misread a cast slice whose offsets do not
             own = raw.slice(a, b - a).take(pa.array(np.arange(b - a))).cast(pa.large_string())
             handled += own.nbytes

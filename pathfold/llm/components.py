@@ -48,11 +48,11 @@ def join_roots(root: np.ndarray, i: np.ndarray, j: np.ndarray) -> None:
             root[:] = root[root]
 
 
-def components(edges: DataFrame, most_rounds: int = 60, one_task: int = ONE_TASK) -> tuple[DataFrame, str]:
+def components(edges: DataFrame, most_rounds: int = 100, one_task: int = ONE_TASK) -> tuple[DataFrame, str]:
     """(node, comp) for every node with an edge, comp being the smallest node of its component; and the scratch path.
 
     Self edges and repeats are harmless; no edges give no rows. A table of at most `one_task` distinct edges (16 MB) is joined in one
-    executor task; larger ones take rounds that grow with the logarithm of the longest chain. Both give the same result.
+    executor task; larger ones take rounds that grow with the logarithm of the longest chain. Both give the same result. Raises if the rounds do not settle.
     """
     spark = edges.sparkSession
     now, path = cut(edges.where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(), "edges")
@@ -69,5 +69,7 @@ def components(edges: DataFrame, most_rounds: int = 60, one_task: int = ONE_TASK
         following, new = cut(_small(_large(now).distinct()).distinct(), "edges")
         drop_path(spark, path)
         now, path = following, new
+    else:
+        raise RuntimeError(f"components did not settle in {most_rounds} rounds")
     roots = now.select(F.col("b").alias("node")).distinct().withColumn("comp", F.col("node"))
     return now.select(F.col("a").alias("node"), F.col("b").alias("comp")).unionByName(roots), path

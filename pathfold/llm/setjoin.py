@@ -7,7 +7,10 @@
 3. Index lists are sorted by set size and cut in blocks; blocks whose sizes or positions rule out the threshold are skipped.
 4. Relations between sets spare work twice. Each list has leader sets; every member is compared with them first, and links to a leader
    settle most members at once. For two members x, y and a common leader b, |x & b|, |y & b| bound |x & y| from both sides, so most
-   of the pairs that are left are decided from the leader's answers; only undecided pairs of different components are compared.
+   of the pairs that are left are decided from the leader's answers.
+5. What a list leaves open stands between its largest component and its other members. Those others are compared with the list in
+   cells of bounded size, where the sets come to the cell and links that have been found spare further comparisons. Pairs never
+   become rows: a cell gives back at most one link for each component that it joins.
 
 The result is exact up to collisions of 64-bit hashes (48 bits plus the hash range's bits for shingles).
 """
@@ -24,12 +27,13 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from pathfold.llm.common import cut, drop_path, encode_words, list_bounds, ship, table, text_slices
-from pathfold.llm.components import components
-from pathfold.runtime import release
+from pathfold.llm.common import cut, drop_path, encode_words, list_bounds, ragged, ship, table, text_slices
+from pathfold.llm.components import components, join_roots
 
-WORDS, PERCENT, FLUSH, RANGE_BYTES, LIST_BLOCK, STAR_ROUNDS = 5, 75, 2_000_000, 2 << 20, 1024, 2
-MORE_LEADERS = (range(2, 8), range(8, 16))  # of the rounds after the first, for lists that are still open
+WORDS, PERCENT, FLUSH, RANGE_BYTES, STAR_ROUNDS = 5, 75, 2_000_000, 2 << 20, 2
+MORE_LEADERS = range(2, 10)  # of the second round, for lists that are still open
+CELL_ROWS, CELL_BYTES, CHUNK_ROWS, CHUNK_BYTES = 1024, 8 << 20, 20_000, 16 << 20
+MOST_BITS, FLUSH_DOCS = 20, 20_000
 _P = np.array([0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93, 0xA0761D6478BD642F], np.uint64)
 
 
@@ -77,7 +81,11 @@ def _rows(count: int, **given) -> pa.RecordBatch:
 
 
 def _postings(bits: int):
-    """Documents to rows of kind 0 (one per document) and kind 1 (packed postings of one slice of documents for one hash range)."""
+    """Documents to rows of kind 0 (one per document) and kind 1 (packed postings of one slice of documents for one hash range).
+
+    Documents of a slice have local numbers of 16 bits: a slice is closed at FLUSH_DOCS rows and no text slice has more rows than that.
+    """
+    most = FLUSH << max(0, bits - 16)  # more ranges need larger slices, or packed rows would hold next to nothing
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         pid, flushes = TaskContext.get().partitionId(), 0
@@ -99,9 +107,11 @@ def _postings(bits: int):
                     sigs[0][full] = mix(np.add.reduceat(mix(hashes + np.uint64(1)), at[:-1][full]) + counts[full].astype(np.uint64))
                     sigs[1][full] = np.bitwise_xor.reduceat(mix(hashes ^ _P[3]), at[:-1][full])
             seen: dict[tuple, int] = {}
+            if len(counts) > 1 << 16:
+                raise ValueError("a slice of documents outgrew its 16-bit numbers")
             local = np.array([seen.setdefault((int(n), int(a), int(b)), k) for k, (n, a, b) in enumerate(zip(counts, sigs[0], sigs[1], strict=True))], np.int32)
             own = local == np.arange(len(local))
-            yield _rows(len(local), range=np.full(len(local), home & ((1 << bits) - 1)), home=np.full(len(local), home), kind=np.zeros(len(local), np.int32), doc_id=ids, n=counts, sig=sigs[0].view(np.int64), sig2=sigs[1].view(np.int64), local=local, first=own)
+            yield _rows(len(local), range=np.full(len(local), int(mix(np.array([home], np.uint64))[0]) >> (64 - bits)), home=np.full(len(local), home), kind=np.zeros(len(local), np.int32), doc_id=ids, n=counts, sig=sigs[0].view(np.int64), sig2=sigs[1].view(np.int64), local=local, first=own)
             keep = np.repeat(own & full, counts)
             h, who = hashes[keep], np.repeat(np.arange(len(counts), dtype=np.uint16), counts)[keep]
             order = np.argsort(h)
@@ -114,11 +124,11 @@ def _postings(bits: int):
                 yield _rows(len(part), range=part, home=np.full(len(part), home), kind=np.ones(len(part), np.int32), hash=[low[bounds[r] : bounds[r + 1]].tobytes() + high[bounds[r] : bounds[r + 1]].tobytes() for r in part], who=[who[bounds[r] : bounds[r + 1]].tobytes() for r in part])
             held, size, docs = [], 0, 0
 
-        for batch, texts in text_slices(batches):
+        for batch, texts in text_slices(batches, rows=FLUSH_DOCS):
             hashes, bounds = shingle_sets(texts)
             held.append((batch.column(0), hashes, bounds))
             size, docs = size + len(hashes), docs + len(texts)
-            if size >= FLUSH or docs > 20_000:
+            if size >= most or docs >= FLUSH_DOCS:
                 yield from flush()
         if held:
             yield from flush()
@@ -126,8 +136,12 @@ def _postings(bits: int):
     return run
 
 
-def _shared(part: pa.Table) -> pa.Table:
+def _shared(bits: int):
     """One hash range: the postings of shingles in two or more sets go back to the slices they came from, with their counts."""
+    return lambda part: _shared_of(part, bits)
+
+
+def _shared_of(part: pa.Table, bits: int) -> pa.Table:
     part = part.combine_chunks()
     docs = part.filter(pc.equal(part["kind"], 0))
     packed = part.filter(pc.equal(part["kind"], 1))
@@ -137,7 +151,7 @@ def _shared(part: pa.Table) -> pa.Table:
         n = [len(w) for w in who]
         raw = packed["hash"].to_pylist()
         h = np.concatenate([np.frombuffer(r, np.uint32, k) for r, k in zip(raw, n, strict=True)]).astype(np.uint64) | (np.concatenate([np.frombuffer(r, np.uint16, k, 4 * k) for r, k in zip(raw, n, strict=True)]).astype(np.uint64) << np.uint64(32))
-        h |= np.uint64(packed["range"][0].as_py()) << np.uint64(48)
+        h |= np.uint64(packed["range"][0].as_py()) << np.uint64(64 - bits)  # beyond 16 bits the two overlap and agree
         src = np.repeat(np.arange(len(n)), n)
         who = np.concatenate(who)
         order = np.argsort(h)
@@ -193,13 +207,16 @@ def _sets(part: pa.Table) -> pa.Table:
 
 
 def document_sets(docs: DataFrame) -> tuple[DataFrame, str]:
-    """One row per document: doc_id, n (set size), node (the set's signature); the first of each slice with a possible partner also has its shared shingles."""
+    """One row per document: doc_id, n (set size), node (the set's signature); the first of each slice with a possible partner also has its shared shingles.
+
+    A hash range holds about RANGE_BYTES of text up to 2 TB; from there on ranges grow with the input, to about 160 MB at 100 TB.
+    """
     ship(docs.sparkSession)
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     size = docs.agg(F.coalesce(F.sum(F.octet_length("text")), F.lit(0))).first()[0]
-    bits = max(8, min(16, int(np.ceil(np.log2(max(1, size * 1.2 / RANGE_BYTES))))))
+    bits = max(8, min(MOST_BITS, int(np.ceil(np.log2(max(1, size * 1.2 / RANGE_BYTES))))))
     spread = docs.mapInArrow(_postings(bits), PARTS_DDL)
-    back = spread.groupBy("range").applyInArrow(_shared, PARTS_DDL)
+    back = spread.groupBy("range").applyInArrow(_shared(bits), PARTS_DDL)
     return cut(back.groupBy("home").applyInArrow(_sets, SETS_DDL), "shingle-sets")
 
 
@@ -246,49 +263,123 @@ def decide(n: np.ndarray, pos: np.ndarray, comp: np.ndarray, leads: list[tuple[n
     return np.where(open_, np.where(sure, 1, 2), 0), need
 
 
-def _pairs_of_lists(part: pa.Table) -> pa.Table:
-    """Undecided and derived pairs of all index lists of one hash range. A cell holds two blocks of one list, or one block twice."""
-    part = part.combine_chunks()
-    cell = part["cell"].to_numpy()
-    h, side = part["h"].to_numpy(), part["side"].to_numpy()
-    order = np.lexsort((part["n"].to_numpy(), side, cell, h))
-    node, n, pos, comp = (part[c].to_numpy()[order] for c in ("node", "n", "pos", "comp"))
-    cell, h, side = cell[order], h[order], side[order]
-    leads = [(part[f"o{r}"].to_numpy()[order], part[f"s{r}"].to_numpy()[order]) for r in range(STAR_ROUNDS)]
+def whole_cells(batches: Iterator[pa.RecordBatch], rows: int, size: int) -> Iterator[pa.Table]:
+    """Tables of complete cells from a stream in order of (h, cell), of about so many rows or bytes, or of one cell if that is larger."""
+    held: list[pa.RecordBatch] = []
+    for batch in batches:
+        if batch.num_rows:
+            held.append(batch)
+        if held and (sum(b.num_rows for b in held) >= rows or sum(b.nbytes for b in held) >= size):
+            table = pa.Table.from_batches(held)
+            h, cell = table["h"].to_numpy(), table["cell"].to_numpy()
+            last = np.flatnonzero((h[1:] != h[:-1]) | (cell[1:] != cell[:-1]))
+            if len(last):
+                yield table.slice(0, int(last[-1]) + 1).combine_chunks()
+                held = table.slice(int(last[-1]) + 1).combine_chunks().to_batches()
+    if held:
+        yield pa.Table.from_batches(held).combine_chunks()
+
+
+def _edges_of(h: np.ndarray, cell: np.ndarray) -> Iterator[tuple[int, int]]:
     edge = np.flatnonzero(np.concatenate([[True], (h[1:] != h[:-1]) | (cell[1:] != cell[:-1])]))
-    found: list[tuple] = []
-    for start, end in zip(edge.tolist(), [*edge[1:].tolist(), len(h)], strict=True):
-        middle = start + int(np.searchsorted(side[start:end], 1))
-        for a in range(start, middle, 256):  # blocks of one size range
-            rows = np.arange(a, min(a + 256, middle))
-            if middle == end:  # a block with itself: later rows only
-                lo, hi = a, middle
-            else:
-                lo, hi = middle, end
-            # sizes rise, so all columns in reach of these rows form one run; the rest is skipped
-            lo += int(np.searchsorted(n[lo:hi], needed(n[rows[0]])))
-            hi = lo + int(np.searchsorted(n[lo:hi], n[rows[-1]] * 100 // PERCENT, side="right"))
-            for b in range(lo, hi, 1024):
-                cols = np.arange(b, min(b + 1024, hi))
-                if 1 + min(int((n[rows] - pos[rows]).max()), int((n[cols] - pos[cols]).max())) - 1 < required(int(n[rows[0]]), int(n[cols[0]])):
-                    continue
-                verdict, _ = decide(n, pos, comp, leads, rows, cols)
-                x, y = np.nonzero(verdict)
-                if middle == end:
-                    later = cols[y] > rows[x]
-                    x, y = x[later], y[later]
-                if len(x):
-                    i, j = rows[x], cols[y]
-                    swap = node[i] > node[j]
-                    i, j = np.where(swap, j, i), np.where(swap, i, j)
-                    found.append((node[i], node[j], n[i], n[j], verdict[x, y]))
-    if not found:
-        return PAIRS.empty_table()
-    frame = pd.DataFrame({k: np.concatenate([f[c] for f in found]) for c, k in enumerate(("a", "b", "na", "nb", "verdict"))})
-    return pa.Table.from_pandas(frame.groupby(["a", "b", "na", "nb"], as_index=False)["verdict"].min(), schema=PAIRS, preserve_index=False)
-
-
-PAIRS = pa.schema([(k, pa.int64()) for k in ("a", "b", "na", "nb", "verdict")])
+    yield from zip(edge.tolist(), [*edge[1:].tolist(), len(h)], strict=True)
+
+
+def _merged(comps: np.ndarray, root: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """One link for each component that lost its own root."""
+    moved = np.flatnonzero(root != np.arange(len(root)))
+    return comps[moved], comps[root[moved]]
+
+
+OPEN = pa.schema([("h", pa.int64()), ("cell", pa.int64()), ("side", pa.int32()), ("node", pa.int64()), ("n", pa.int64()), ("comp", pa.int64()), ("a", pa.int64()), ("b", pa.int64())])
+OPEN_DDL = "h long, cell long, side int, node long, n long, comp long, a long, b long"
+
+
+def _decided(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Per cell the links that follow from the leaders' answers (a, b), and the members of pairs that stay undecided."""
+    for part in whole_cells(batches, CHUNK_ROWS, CHUNK_BYTES):
+        order = np.lexsort((part["n"].to_numpy(), part["side"].to_numpy(), part["cell"].to_numpy(), part["h"].to_numpy()))
+        h, cell, side, node, n, pos, comp, minor = (part[c].to_numpy(zero_copy_only=False)[order] for c in ("h", "cell", "side", "node", "n", "pos", "comp", "minor"))
+        leads = [(part[f"o{r}"].to_numpy()[order], part[f"s{r}"].to_numpy()[order]) for r in range(STAR_ROUNDS)]
+        keep = np.zeros(len(h), bool)
+        links: list[tuple[np.ndarray, np.ndarray]] = []
+        for start, end in _edges_of(h, cell):
+            middle = start + int(np.searchsorted(side[start:end], 1))
+            comps, local = np.unique(comp[start:end], return_inverse=True)
+            root, unsure = np.arange(len(comps)), []
+            for a in range(start, middle, 256):
+                rows = np.arange(a, min(a + 256, middle))
+                # sizes rise, so all columns in reach of these rows form one run; the rest is skipped
+                lo = middle + int(np.searchsorted(n[middle:end], needed(n[rows[0]])))
+                hi = middle + int(np.searchsorted(n[middle:end], n[rows[-1]] * 100 // PERCENT, side="right"))
+                for b in range(lo, hi, 1024):
+                    cols = np.arange(b, min(b + 1024, hi))
+                    if min(int((n[rows] - pos[rows]).max()), int((n[cols] - pos[cols]).max())) < required(int(n[rows[0]]), int(n[cols[0]])):
+                        continue
+                    verdict, _ = decide(n, pos, comp, leads, rows, cols)
+                    verdict[minor[cols][None, :] & (node[rows][:, None] > node[cols][None, :])] = 0  # the other way round in its own cell
+                    i, j = np.nonzero(verdict)
+                    sure = verdict[i, j] == 1
+                    i, j = rows[i], cols[j]
+                    join_roots(root, local[i[sure] - start], local[j[sure] - start])
+                    unsure.append((i[~sure], j[~sure]))
+            for i, j in unsure:
+                apart = root[local[i - start]] != root[local[j - start]]
+                keep[i[apart]] = keep[j[apart]] = True
+            links.append(_merged(comps, root))
+        open_ = np.flatnonzero(keep)
+        found = [np.concatenate(x) for x in zip(*links, strict=True)]
+        none = pa.nulls(len(open_), pa.int64())
+        yield pa.RecordBatch.from_arrays([*[pa.array(x[open_], f.type) for x, f in zip((h, cell, side, node, n, comp), OPEN, strict=False)], none, none], schema=OPEN)
+        yield pa.RecordBatch.from_arrays([*[pa.nulls(len(found[0]), f.type) for f in list(OPEN)[:6]], *map(pa.array, found)], schema=OPEN)
+
+
+def _verified(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Exact comparison of the open members of each cell, those of side 0 with those of side 1; one link per component joined."""
+    for part in whole_cells(batches, CHUNK_ROWS, CHUNK_BYTES):
+        links: list[tuple[np.ndarray, np.ndarray]] = []
+        for start, end in _edges_of(part["h"].to_numpy(), part["cell"].to_numpy()):
+            cell = part.slice(start, end - start)
+            side, n = cell["side"].to_numpy(), cell["n"].to_numpy()
+            comps, local = np.unique(cell["comp"].to_numpy(), return_inverse=True)
+            sets = [np.frombuffer(x, np.uint64) for x in cell["shared"].to_pylist()]
+            shingles, codes = np.unique(np.concatenate(sets), return_inverse=True)
+            bounds = np.concatenate([[0], np.cumsum([len(x) for x in sets])])
+            cols = np.flatnonzero(side == 1)
+            flat = codes[ragged(bounds[cols], bounds[cols + 1] - bounds[cols])]
+            at = np.concatenate([[0], np.cumsum(bounds[cols + 1] - bounds[cols])])[:-1]
+            mark, root = np.zeros(len(shingles), bool), np.arange(len(comps))
+            for i in np.flatnonzero(side == 0).tolist():
+                apart = root[local[cols]] != root[local[i]]
+                if apart.any():
+                    own = codes[bounds[i] : bounds[i + 1]]
+                    mark[own] = True
+                    overlap = np.add.reduceat(mark[flat], at, dtype=np.int64)  # no set is empty
+                    mark[own] = False
+                    hit = apart & ((100 + PERCENT) * overlap >= PERCENT * (n[i] + n[cols]))
+                    join_roots(root, np.full(int(hit.sum()), local[i]), local[cols[hit]])
+            links.append(_merged(comps, root))
+        found = [np.concatenate(x) for x in zip(*links, strict=True)]
+        yield pa.RecordBatch.from_arrays(list(map(pa.array, found)), names=["a", "b"])
+
+
+def cells(left: DataFrame) -> tuple[DataFrame, str]:
+    """The open lists in cells of bounded size: members outside a list's largest component (side 0) against all members (side 1).
+
+    Sizes per list are written first, so the join on lists has two plain inputs and Spark can split a hot list. Returns also their path.
+    """
+    per = left.groupBy("h", "comp").agg(F.count("*").alias("c"), F.sum("n").alias("w"))
+    per = per.groupBy("h").agg(F.max_by(F.struct("comp", "c", "w"), F.struct("c", "comp")).alias("major"), F.sum("c").alias("members"), F.sum("w").alias("weight"))
+    blocks = lambda rows, weight: F.greatest(F.lit(1), F.ceil(rows / CELL_ROWS), F.ceil(weight * 8 / CELL_BYTES)).cast("int")
+    per = per.select("h", F.col("major.comp").alias("major"), blocks(F.col("members"), F.col("weight")).alias("across"), blocks(F.col("members") - F.col("major.c"), F.col("weight") - F.col("major.w")).alias("down"))
+    per, path = cut(per, "list-sizes")
+    own = lambda count: F.pmod(F.xxhash64("node"), F.col(count)).cast("int")
+    other = lambda count: F.explode(F.sequence(F.lit(0), F.col(count) - 1))
+    left = left.join(per, "h").withColumn("minor", F.col("comp") != F.col("major")).drop("major")
+    first = left.where("minor").withColumn("side", F.lit(0)).withColumn("row", own("down")).withColumn("col", other("across"))
+    second = left.withColumn("side", F.lit(1)).withColumn("row", other("down")).withColumn("col", own("across"))
+    both = first.unionByName(second).withColumn("cell", F.col("row").cast("long") * (1 << 31) + F.col("col"))
+    return both.select("h", "cell", "side", "node", "n", "pos", "comp", "minor", *[f"{k}{r}" for k in "os" for r in range(STAR_ROUNDS)]), path
 
 
 def open_members(lists: DataFrame, settled: DataFrame) -> DataFrame:
@@ -307,7 +398,6 @@ def link_components(docs: DataFrame) -> DataFrame:
     spark = docs.sparkSession
     base, base_path = document_sets(docs)
     scratch = [base_path]
-    release(spark)
     # equal sets of different slices: one of them stands for all
     live = base.where(F.col("shared").isNotNull()).groupBy("node").agg(*[F.min_by(c, F.struct("sig2", "doc_id")).alias(c) for c in ("n", "prefix", "lone", "shared")])
     sets, path = cut(live, "live-sets")
@@ -327,36 +417,35 @@ def link_components(docs: DataFrame) -> DataFrame:
     edges = answers.where(LINKED).select("a", "b")
     settled, settled_path = components(edges)
     scratch.append(settled_path)
-    release(spark)
     # lists that still have members of several components get more leaders; most of their members join at the first that is like them
-    for seeds in MORE_LEADERS:
-        left = open_members(lists, settled)
-        heads = left.groupBy("h").agg(*[F.min(F.struct(F.xxhash64("node", F.lit(r)).alias("r"), F.col("node"), F.col("n"), F.col("comp"), F.col("pos"))).alias(f"x{r}") for r in seeds])
-        tried = left.join(heads.select("h", F.explode(F.array_distinct(F.array(*[F.struct(F.col(f"x{r}.node").alias("node"), F.col(f"x{r}.n").alias("n"), F.col(f"x{r}.comp").alias("comp"), F.col(f"x{r}.pos").alias("pos")) for r in seeds]))).alias("x")), "h").where("comp <> x.comp").where(REACH.format(n="n", pos="pos", m="x.n", at="x.pos"))
-        lower = F.col("node") < F.col("x.node")
-        tried = tried.select(F.least("node", "x.node").alias("a"), F.greatest("node", "x.node").alias("b"), F.when(lower, F.col("n")).otherwise(F.col("x.n")).alias("na"), F.when(lower, F.col("x.n")).otherwise(F.col("n")).alias("nb"))
-        tried = tried.where(f"least(na, nb) * 100 >= greatest(na, nb) * {PERCENT}").distinct()
-        joined, path = cut(compare(tried, sets).where(LINKED).select("a", "b"), "more-links")
-        scratch.append(path)
-        if joined.isEmpty():
-            continue
+    left = open_members(lists, settled)
+    heads = left.groupBy("h").agg(*[F.min(F.struct(F.xxhash64("node", F.lit(r)).alias("r"), F.col("node"), F.col("n"), F.col("comp"), F.col("pos"))).alias(f"x{r}") for r in MORE_LEADERS])
+    tried = left.join(heads.select("h", F.explode(F.array_distinct(F.array(*[F.struct(F.col(f"x{r}.node").alias("node"), F.col(f"x{r}.n").alias("n"), F.col(f"x{r}.comp").alias("comp"), F.col(f"x{r}.pos").alias("pos")) for r in MORE_LEADERS]))).alias("x")), "h").where("comp <> x.comp").where(REACH.format(n="n", pos="pos", m="x.n", at="x.pos"))
+    lower = F.col("node") < F.col("x.node")
+    tried = tried.select(F.least("node", "x.node").alias("a"), F.greatest("node", "x.node").alias("b"), F.when(lower, F.col("n")).otherwise(F.col("x.n")).alias("na"), F.when(lower, F.col("x.n")).otherwise(F.col("n")).alias("nb"))
+    tried = tried.where(f"least(na, nb) * 100 >= greatest(na, nb) * {PERCENT}").distinct()
+    joined, path = cut(compare(tried, sets).where(LINKED).select("a", "b"), "more-links")
+    scratch.append(path)
+    if not joined.isEmpty():
         settled, settled_path = components(settled.select(F.col("node").alias("a"), F.col("comp").alias("b")).unionByName(joined))
         scratch.append(settled_path)
-    # what is left: every pair of members of different components
+    # what is left: members outside the largest component of their list, against that list
     left = open_members(lists, settled)
     both = answers.select("a", "b", "overlap").unionByName(answers.select(F.col("b").alias("a"), F.col("a").alias("b"), "overlap"))
     for r in range(STAR_ROUNDS):
         known = both.select(F.col("a").alias("node"), F.col("b").alias(f"lead{r}"), F.col("overlap").alias(f"o{r}"))
         left = left.join(known, ["node", f"lead{r}"], "left").withColumn(f"o{r}", F.when(F.col("node") == F.col(f"lead{r}"), F.col("n")).otherwise(F.coalesce(f"o{r}", F.lit(-1))))
-    blocks = F.ceil(F.col("members") / LIST_BLOCK).cast("int")
-    left = left.withColumn("blocks", blocks).withColumn("own", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-    left = left.withColumn("cell", (F.least("own", "other").cast("long") * 1_000_000 + F.greatest("own", "other")).cast("long")).withColumn("side", (F.col("own") > F.col("other")).cast("int"))
-    width = 4 * int(spark.conf.get("spark.sql.shuffle.partitions"))
-    left = left.select("h", "cell", "side", "node", "n", "pos", "comp", *[f"o{r}" for r in range(STAR_ROUNDS)], *[f"s{r}" for r in range(STAR_ROUNDS)], F.pmod(F.xxhash64("h", "cell"), F.lit(width)).alias("bin"))
-    pairs, path = cut(left.groupBy("bin").applyInArrow(_pairs_of_lists, "a long, b long, na long, nb long, verdict long").groupBy("a", "b", "na", "nb").agg(F.min("verdict").alias("verdict")), "open-pairs")
+    left, path = cut(left, "open-lists")
+    scratch.append(path)
+    width = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    dealt, path = cells(left)
+    scratch.append(path)
+    decided, path = cut(dealt.repartition(width, "h", "cell").sortWithinPartitions("h", "cell").mapInArrow(_decided, OPEN_DDL), "open-cells")
+    scratch.append(path)
+    held = decided.where("h is not null").drop("a", "b").join(sets.select("node", "shared"), "node")
+    found, path = cut(held.repartition(width, "h", "cell").sortWithinPartitions("h", "cell").mapInArrow(_verified, "a long, b long"), "cell-links")
     scratch.append(path)
-    compared = compare(pairs.where("verdict = 2").drop("verdict"), sets).where(LINKED).select("a", "b")
-    more = compared.unionByName(pairs.where("verdict = 1").select("a", "b"))
+    more = decided.where("h is null").select("a", "b").unionByName(found)
     final, final_path = components(settled.select(F.col("node").alias("a"), F.col("comp").alias("b")).unionByName(more))
     # classes of equal sets, then the smallest doc_id of each component
     classes = base.groupBy("node", "n").agg(F.min("doc_id").alias("least")).where("n > 0").join(final, "node", "left").withColumn("comp", F.coalesce("comp", "node"))

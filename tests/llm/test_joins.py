@@ -62,6 +62,48 @@ def test_set_join_equals_brute_force(spark):
     assert sorted(r.doc_id for r in kept.collect()) == sorted({c for _, c in wanted.values()}) and kept.columns == docs.columns
 
 
+def test_borderline_copies_in_several_cells(spark, monkeypatch):
+    monkeypatch.setattr(setjoin, "CELL_ROWS", 16)
+    monkeypatch.setattr(setjoin, "MORE_LEADERS", range(2, 3))
+    base = [f"w{k}" for k in range(90)]
+    texts = []
+    for _ in range(260):
+        copy = list(base)
+        for at in RNG.choice(90, int(RNG.integers(2, 6)), replace=False):
+            copy[at] = f"x{RNG.integers(10_000)}"
+        texts.append(" ".join(copy))
+    sets = [shingles(t) for t in texts]
+    linked = lambda i, j: 100 * len(sets[i] & sets[j]) >= 75 * len(sets[i] | sets[j])
+    wanted = dict(enumerate(components(list(range(len(texts))), linked)))
+    assert 3 < len(set(wanted.values())) < 250
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(4)
+    assert {r.doc_id: r.component_id for r in setjoin.link_components(docs).collect()} == wanted
+
+
+def test_whole_cells_never_cut_a_cell():
+    import pyarrow as pa
+
+    h = np.sort(RNG.integers(0, 40, 3000))
+    stream = [pa.RecordBatch.from_pydict({"h": h[a : a + 70], "cell": h[a : a + 70] % 3}) for a in range(0, 3000, 70)]
+    parts = [t["h"].to_numpy() for t in setjoin.whole_cells(iter(stream), 200, 1 << 30)]
+    assert np.concatenate(parts).tolist() == h.tolist() and len(parts) > 5
+    assert all(a[-1] != b[0] for a, b in zip(parts, parts[1:], strict=False))
+    assert list(setjoin.whole_cells(iter([]), 200, 1)) == []
+
+
+def test_ranges_beyond_16_bits_keep_whole_hashes():
+    import pyarrow as pa
+
+    h = np.sort(RNG.integers(0, 1 << 63, 4, dtype=np.uint64) << np.uint64(1))
+    for bits in (8, 16, 20):
+        mask = np.uint64(0xFFFF_FFFF_FFFF >> 0) if bits >= 16 else np.uint64((1 << 64) - 1) ^ (np.uint64((1 << (64 - bits)) - 1) ^ np.uint64((1 << 48) - 1))
+        for x in h:
+            rows = [setjoin._rows(1, range=[int(x >> np.uint64(64 - bits))], home=[k], kind=[1], hash=[np.uint32(x & np.uint64(0xFFFFFFFF)).tobytes() + np.uint16((x >> np.uint64(32)) & np.uint64(0xFFFF)).tobytes()], who=[np.uint16(3).tobytes()]) for k in (0, 1)]
+            back = setjoin._shared_of(pa.Table.from_batches(rows), bits)
+            got = np.frombuffer(back["hash"][0].as_py(), np.uint64)[0]
+            assert got == (x if bits >= 16 else x & mask) and np.frombuffer(back["df"][0].as_py(), np.uint32)[0] == 2
+
+
 def test_set_join_of_nothing_and_of_odd_ids(spark):
     schema = "doc_id long, text string"
     assert setjoin.link_components(spark.createDataFrame([], schema)).count() == 0
