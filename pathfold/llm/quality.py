@@ -195,6 +195,8 @@ def score_documents(docs: DataFrame, model: QualityModel) -> DataFrame:
 
 
 def op5_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """One row per row of documents. Null text counts as empty; rows that repeat an id are scored each; equal texts score alike;
+    labels that are null, not 0 or 1, or of unknown documents are left out; columns beyond doc_id and text are not read."""
     docs = table(spark, sf_dir, "documents")
     model = train_on(docs, table(spark, sf_dir, "labels"), crc_bucket("doc_id", 4) != 2)
     scored = score_documents(docs, model)

@@ -223,6 +223,30 @@ def test_sql(spark, name):
     assert c == sorted(b.columns) and sorted(map(repr, a[c].astype(object).values.tolist())) == sorted(map(repr, b[c].astype(object).values.tolist()))
 
 
+def test_stages_on_odd_rows_and_empty_tables(spark):
+    """Null ids and texts, repeated rows, clashing column names; an empty table stays empty."""
+    import corpus_pipeline as pipeline
+
+    d = "/root/testdata/sf0.001"
+    text = "the people of this house have light and water over there with them in the evening of the day"
+    rows = [(1, text, "en", "a", 5), (1, text, "en", "a", 5), (None, text, None, None, None), (None, None, "en", "a", 0), (2, "", "en", "b", 0), (3, None, None, "b", None), (4, text + " again", "en", None, 7)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long")
+    for column in ("_toxicity", "_lang", "score", "node", "comp", "_copies", "class", "range"):
+        docs = docs.withColumn(column, F.lit("x")) if column in ("score", "node", "comp", "class", "range") else docs
+    for name, stage in pipeline.STAGES:
+        out = stage(spark, docs, d)
+        kept = out.collect()
+        assert stage(spark, docs.where("false"), d).count() == 0, name
+        if name != pipeline.STAGES[-1][0]:
+            assert out.columns == docs.columns and {r.doc_id for r in kept} <= {1, 2, 3, 4, None}, name
+        else:
+            assert {r.doc_id for r in kept} == {1, 2, 3, 4, None}
+        if name == "toxicity":
+            assert len(kept) == len(rows)  # nothing toxic here, and empty texts stay
+        if name == "ngram_jaccard_join":
+            assert sum(r.doc_id == 1 for r in kept) == 1 and {r.doc_id for r in kept} == {1, 2, 3, None}
+
+
 def test_pipeline(spark):
     import corpus_pipeline as pipeline
 

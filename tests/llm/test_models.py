@@ -55,12 +55,65 @@ def test_toxicity_of_one_insult_in_a_very_long_text(toxic_model):
     assert toxic_model.scores(texts([prose("en", 30_000) + " dimwit " + prose("en", 30_000)]))[0] > 0.7
 
 
+def plain_features(word, start, end):
+    """All subsequences of three signs within five places of a marked word, with their weights, from the definition."""
+    signs = [start, *word, end]
+    out = {}
+    for i in range(len(signs)):
+        for j in range(i + 1, len(signs)):
+            for k in range(j + 1, min(i + toxicity.REACH, len(signs))):
+                key = (signs[i], signs[j], signs[k])
+                out[key] = out.get(key, 0.0) + toxicity.DECAY ** (k - i)
+    return out
+
+
+def plain_kernel(x, y):
+    a, b = (plain_features(w, "<", ">") for w in (x, y))
+    norm = [np.sqrt(toxicity.DAMPING + sum(toxicity.DECAY ** (2 * s) * max(len(w) + 2 - s, 0) for s in range(2, toxicity.REACH) for _ in range(1, s))) for w in (x, y)]
+    return sum(v * b.get(k, 0.0) for k, v in a.items()) / norm[0] / norm[1]
+
+
+def test_kernel_equals_its_definition():
+    words = ["blockhead", "blxockhead", "headblock", "a", "", "water", "wäter", "réeuxpa", "réeux", "übel"]
+    got, rows, columns = toxicity.kernel(texts(words), texts(words))
+    assert rows.tolist() == columns.tolist() == list(range(len(words)))
+    assert np.allclose(got, [[plain_kernel(x, y) for y in words] for x in words])
+    assert got[0, 1] > got[0, 2] > got[0, 5]
+
+
+def test_long_words_keep_all_their_pieces():
+    long = "x" * 30 + "blockhead" + "y" * 30
+    _, _, bounds, _, owner = toxicity.subsequences(texts(["house", long]))
+    assert owner.tolist() == [0] + [1] * toxicity.n_pieces(np.array([len(long) + 2]))[0] and len(bounds) == len(owner) + 1
+    got, _, columns = toxicity.kernel(texts(["blockhead"]), texts([long]))
+    assert got.shape == (1, len(columns)) and got.max() > 0.3
+
+
 def test_collapsed_weights_equal_the_kernel_machine():
-    words = texts(["blockhead", "house", "x", "", "water" * 9])
-    gram = toxicity.kernel(words.slice(0, 2), words.slice(0, 2))
-    assert gram[0, 0] > gram[0, 1] and np.allclose(gram, gram.T)
-    ids, w, bounds, norm, owner = toxicity.subsequences(words)
-    assert owner.tolist() == [0, 1, 2, 3, 4, 4, 4] and len(bounds) == len(owner) + 1
+    marks, words = texts(["blockhead", "water", "übel", "x" * 40]), ["blockhead", "wasser", "", "x", "waterblock", "übelst"]
+    _, _, columns = toxicity.kernel(texts([]), marks)
+    alpha = RNG.normal(size=len(columns))
+    model = toxicity.ToxicityModel(toxicity.collapse(marks, alpha), 0.25, np.zeros(3), 0.0)
+    direct = toxicity.kernel(texts(words), marks)[0] @ alpha + 0.25
+    assert np.allclose(model.word_values(texts(words)), direct, atol=1e-5)
+
+
+def test_latin_letters_have_signs_of_their_own():
+    letters = np.array([ord(c) for c in "abcdefghijklmnopqrstuvwxyzßàáâãäåæçèéêëìíîïðñòóôõöøùúûüýþÿ"])
+    assert len(set(toxicity.signs(letters).tolist())) == len(letters) and toxicity.signs(np.array([0x4E00, 0x1F600])).max() < toxicity.SIGNS
+
+
+def test_toxicity_finds_a_rarer_language():
+    """Insults are stems with endings, dense in toxic texts; clean texts of both languages meet them by chance."""
+    parts = "sel ver un ge lich keit heit ung ach tz pfe".split()
+    german = lambda n: [str(RNG.choice(parts)) + str(RNG.choice(parts)) + str(RNG.choice(parts)) for _ in range(n)]
+    insult = lambda: "achlich" + str(RNG.choice(parts))
+    make = lambda bad: " ".join(german(60) + [insult() for _ in range(4 if bad else 0)])
+    clean, bad = [prose("en", 60) for _ in range(300)] + [make(False) for _ in range(100)], [prose("en", 50) + " blockhead" for _ in range(60)] + [make(True) for _ in range(50)]
+    model = toxicity.fit_toxicity(clean + bad, np.array([False] * len(clean) + [True] * len(bad)))
+    found = model.scores(texts([make(True) for _ in range(40)])) >= 0.7
+    wrong = model.scores(texts([make(False) for _ in range(100)] + [prose("en", 60) for _ in range(100)])) >= 0.7
+    assert found.mean() >= 0.9 and wrong.mean() <= 0.06  # two of the stems meet by chance in about 5 % of the clean texts
 
 
 def test_toxicity_without_both_labels():
