@@ -17,9 +17,9 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from pathfold.llm.common import bounded_sample, code_points, crc_bucket, encode_words, list_bounds, ragged, segment_sum, ship, table, text_slices
+from pathfold.llm.common import bounded_sample, code_points, crc_bucket, encode_words, list_bounds, ragged, segment_sum, ship, table, text_slices, trim
 
-BUCKETS, DIM, GRAMS, SAMPLE_PER_LANGUAGE, UNKNOWN = 1 << 16, 16, 4, 250, "und"
+BUCKETS, DIM, GRAMS, SAMPLE_PER_LANGUAGE, UNKNOWN, CHUNK = 1 << 16, 16, 4, 250, "und", 5_000
 
 
 @cache
@@ -77,8 +77,10 @@ class LanguageModel:
         """Softmax per text; without any letter all are equal."""
         flat, bounds = list_bounds(pc.ascii_split_whitespace(pc.utf8_lower(texts)))
         codes, words = encode_words(flat)
-        grams, at = word_grams(words)
-        each, count = segment_sum(self.logits[grams], at), np.diff(at).astype(np.float64)
+        each, count = np.zeros((len(words), self.logits.shape[1])), np.zeros(len(words))
+        for a in range(0, len(words), CHUNK):
+            grams, at = word_grams(words.slice(a, CHUNK))
+            each[a : a + CHUNK], count[a : a + CHUNK] = segment_sum(self.logits[grams], at), np.diff(at)
         total = segment_sum(each[codes], bounds) if len(codes) else np.zeros((len(texts), len(self.languages)))
         n = segment_sum(count[codes], bounds) if len(codes) else np.zeros(len(texts))
         z = (total / np.maximum(n, 1)[:, None] + self.bias) / self.temperature
@@ -161,7 +163,9 @@ def train_on(docs: DataFrame, keep, per_language: int = SAMPLE_PER_LANGUAGE) ->
     """Fit on about per_language rows of each language, taken by a hash of doc_id among the rows that `keep` admits."""
     labelled = docs.where(keep & F.col("lang").isNotNull() & F.col("text").isNotNull()).select("doc_id", "text", "lang")
     rows = sorted(bounded_sample(labelled, "lang", per_language).collect(), key=lambda r: (r.doc_id is None, r.doc_id, r.text))
-    return fit_languages([r.text for r in rows], [r.lang for r in rows])
+    model = fit_languages([r.text for r in rows], [r.lang for r in rows])
+    trim()
+    return model
 
 
 def predict(docs: DataFrame, model: LanguageModel, extra: list[str] | None = None, names: tuple[str, str, str] = ("lang_pred", "score", "accepted")) -> DataFrame:

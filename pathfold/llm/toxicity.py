@@ -22,11 +22,11 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from pathfold.llm.common import bounded_sample, code_points, crc_bucket, encode_words, list_bounds, ragged, segment_max, segment_sum, ship, table, text_slices
+from pathfold.llm.common import bounded_sample, code_points, crc_bucket, encode_words, list_bounds, ragged, segment_max, segment_sum, ship, table, text_slices, trim
 
 DECAY, REACH, WINDOW, SIGNS = 0.6, 5, 24, 128
 LANDMARKS, SAMPLE_PER_CLASS, THRESHOLD, NO_WORD, SURE, LIFT = 240, 2000, 0.7, -1.5, 2.5, 10.0
-RUNS, SLOTS = (4, 6), 1 << 21  # signs in a run, hash slots of runs
+RUNS, SLOTS = (4, 6), 1 << 20  # signs in a run, hash slots of runs
 START, END = 28, 29
 DAMPING = sum(DECAY ** (2 * b) * max(5 - b, 0) for b in range(2, REACH) for a in range(1, b))
 PATTERNS = [(a, b) for b in range(2, REACH) for a in range(1, b)]
@@ -187,7 +187,7 @@ def _runs(words: pa.Array, size: int) -> tuple[np.ndarray, np.ndarray]:
         for k in range(size):
             h = (h + small[place + k].astype(np.uint64)) * np.uint64(0x9E3779B97F4A7C15)
             h ^= h >> np.uint64(29)
-    return (h >> np.uint64(43)).astype(np.int64), np.concatenate([[0], np.cumsum(n)])
+    return (h >> np.uint64(44)).astype(np.int64), np.concatenate([[0], np.cumsum(n)])
 
 
 def _group_weights(codes: np.ndarray, bounds: np.ndarray) -> np.ndarray:
@@ -340,7 +340,9 @@ def train_on(docs: DataFrame, labels: DataFrame, keep, per_class: int = SAMPLE_P
     # the chosen labels number 2 * per_class at most in expectation, a fixed bound
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").where(F.col("text").isNotNull()).join(F.broadcast(chosen), "doc_id").collect()
     rows = sorted(rows, key=lambda r: (r.doc_id, r.text, r.toxic))
-    return fit_toxicity([r.text for r in rows], np.array([r.toxic == 1 for r in rows], bool))
+    model = fit_toxicity([r.text for r in rows], np.array([r.toxic == 1 for r in rows], bool))
+    trim()
+    return model
 
 
 def score_documents(docs: DataFrame, model: ToxicityModel, extra: list[str] | None = None, name: str = "score") -> DataFrame:
