@@ -40,6 +40,7 @@ class PathAlgebra:
     label_type: str = "bigint"
     dtype: Any = np.float64
     distributive: bool = True
+    domain: Callable[[Column], Column] | None = None  # labels for which the declared properties hold
     parts: tuple[tuple[str, PathAlgebra], ...] = field(default=())
 
     @property
@@ -97,8 +98,8 @@ widest = PathAlgebra("widest", F.max, F.least, WIDEST_UNIT, 0, np.maximum, np.mi
 critical = PathAlgebra(
     "critical", F.max, lambda a, b: a + b, 0, -INF, np.maximum, np.add, lambda x: np.where(np.asarray(x) <= 0, 0.0, INF), absorptive=False, maximizing=False, absorbs=lambda c: c <= 0
 )
-reliable = PathAlgebra("reliable", F.max, lambda a, b: a * b, 1.0, 0.0, np.maximum, np.multiply, _constant(1.0), largest=True, label_type="double")
-shortest = PathAlgebra("shortest", F.min, lambda a, b: a + b, 0, INF, np.minimum, np.add, _constant(0.0), largest=False)
+reliable = PathAlgebra("reliable", F.max, lambda a, b: a * b, 1.0, 0.0, np.maximum, np.multiply, _constant(1.0), largest=True, label_type="double", domain=lambda c: c.between(0, 1))
+shortest = PathAlgebra("shortest", F.min, lambda a, b: a + b, 0, INF, np.minimum, np.add, _constant(0.0), largest=False, domain=lambda c: c >= 0)
 hop_count = replace(shortest, name="hop_count")
 parts_count = PathAlgebra(
     "parts_count", F.sum, lambda a, b: a * b, 1, 0, np.add, _mul, lambda x: np.where(np.asarray(x) == 0, 1.0, INF),

@@ -22,9 +22,16 @@ class Counts:
     guard: int = 0  # rows or tuples that the zero test let through
     settled: int = 0
 
+    def add(self, other: Counts) -> None:
+        for name, value in vars(other).items():
+            setattr(self, name, getattr(self, name) + value)
 
-def matrix(rows: list[tuple], n: int, alg: PathAlgebra) -> np.ndarray:
-    a = np.full((n, n), alg.zero, dtype=alg.dtype)
+
+EXACT = 1 << 53  # whole numbers beyond it need Python integers; floats would round them
+
+
+def matrix(rows: list[tuple], n: int, alg: PathAlgebra, dtype=None) -> np.ndarray:
+    a = np.full((n, n), alg.zero, dtype=dtype or alg.dtype)
     for i, j, x in rows:
         a[i, j] = alg.plus(a[i, j], x)
     return a
@@ -46,7 +53,7 @@ def _through(a: np.ndarray, i: np.ndarray, k: int, alg: PathAlgebra, star: bool,
 
 def _unit_diagonal(a: np.ndarray, alg: PathAlgebra) -> np.ndarray:
     d = np.arange(len(a))
-    a[d, d] = alg.plus(a[d, d], np.full(len(a), alg.unit, dtype=alg.dtype))
+    a[d, d] = alg.plus(a[d, d], np.full(len(a), alg.unit, dtype=a.dtype))
     return a
 
 
@@ -61,7 +68,10 @@ def pivot(a: np.ndarray, alg: PathAlgebra, star: bool = True, reflexive: bool =
 
 
 def two_pass(a: np.ndarray, alg: PathAlgebra, star: bool = True, reflexive: bool = True, counts: Counts | None = None) -> np.ndarray:
-    """Row by row: first the pivots below the diagonal, then from the diagonal on, the last row's own loop included."""
+    """Row by row: first the pivots below the diagonal, then from the diagonal on, the last row's own loop included.
+
+    A Boolean row that is full cannot change any more, and its scan ends there.
+    """
     counts = counts or Counts()
     n = len(a)
     for passes in (0, 1):
@@ -69,6 +79,8 @@ def two_pass(a: np.ndarray, alg: PathAlgebra, star: bool = True, reflexive: bool
             for k in range(i) if passes == 0 else range(i, n):
                 if a[i, k] != alg.zero:
                     _through(a, np.array([i]), k, alg, star, counts)
+                    if a.dtype == np.bool_ and a[i].all():
+                        break
     return _unit_diagonal(a, alg) if reflexive else a
 
 

@@ -5,11 +5,11 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from pathfold.functions.algebra import PathAlgebra, reachability
+from pathfold.functions.algebra import PathAlgebra, custom, reachability
 from pathfold.operators import growing
 from pathfold.operators.relation import identity, normalise, products
 from pathfold.plans.meter import ClosureResult, Meter
-from pathfold.runtime import cut
+from pathfold.runtime import cut, drop_path
 
 
 def transitive_closure(pairs: DataFrame, reflexive: bool = True) -> DataFrame:
@@ -21,18 +21,19 @@ def one_path(edges: DataFrame, alg: PathAlgebra, reflexive: bool = True) -> Clos
     """Further paths of a known pair are ignored. Right for reachability; for folds that need all paths it is wrong by design."""
     meter = Meter(method="one_path")
     rows, _ = cut(normalise(edges, alg), "edges")
-    known, _ = cut(identity(rows, alg) if reflexive else rows, "known")
-    delta = known
+    known, path = cut(identity(rows, alg) if reflexive else rows, "known")
+    delta, parts = known, [path]
     while True:
         step = alg.folded(products(delta, rows, alg)).join(known.select("src", "dst"), ["src", "dst"], "left_anti")
-        delta, _ = cut(step, "delta")
+        delta, path = cut(step.select(known.columns), "delta")
         meter.rounds += 1
         if delta.isEmpty():
             return ClosureResult(known, meter.done(known.count()))
-        known, _ = cut(known.unionByName(delta), "known")
+        parts.append(path)
+        known = edges.sparkSession.read.schema(known.schema).parquet(*parts)
 
 
-def recursive_sql(edges: DataFrame, alg_fold: str, chain: str, max_hops: int = 50, most_rows: int = 5_000_000) -> DataFrame:
+def recursive_sql(edges: DataFrame, alg_fold: str, chain: str, max_hops: int = 50) -> DataFrame:
     """Walk enumeration by a recursive query, folded at the end; acyclic or hop-bounded graphs only. `chain` combines r.label and e.label."""
     spark = edges.sparkSession
     edges.createOrReplaceTempView("pathfold_walk_edges")
@@ -41,7 +42,7 @@ def recursive_sql(edges: DataFrame, alg_fold: str, chain: str, max_hops: int = 5
           SELECT src, dst, label, 1 FROM pathfold_walk_edges
           UNION ALL
           SELECT r.src, e.dst, {chain}, r.hops + 1 FROM walks r JOIN pathfold_walk_edges e ON r.dst = e.src WHERE r.hops < {max_hops})
-        SELECT src, dst, {alg_fold}(label) AS label FROM walks GROUP BY src, dst LIMIT {most_rows}""".replace(f" LIMIT {most_rows}", ""))
+        SELECT src, dst, {alg_fold}(label) AS label FROM walks GROUP BY src, dst""")
 
 
 def enumerate_then_fold(edges: DataFrame, along, across) -> DataFrame:
@@ -67,15 +68,42 @@ def enumerate_then_fold(edges: DataFrame, along, across) -> DataFrame:
     return total.groupBy("src", "dst").agg(across(F.col("label")).alias("label"))
 
 
-def condense_scc(edges: DataFrame) -> DataFrame:
-    """Reachability through strong components: (src, dst) of the plain closure, built on the condensed graph.
+def strong_components(edges: DataFrame) -> DataFrame:
+    """(v, c) for every vertex, c being the smallest member of its strong component; the closure is never built.
 
-    A component is named by its smallest member; two vertices share one when each reaches the other.
+    In each turn every vertex takes the smallest vertex that reaches it as its colour; the vertices of a colour that reach the vertex
+    it is named after are that vertex's component, and go. Turns end when no vertex is left; each takes at least one component a colour.
     """
+    spark = edges.sparkSession
+    rows, path = cut(edges.select("src", "dst").where("src is not null and dst is not null").distinct(), "edges")
+    left, left_path = cut(rows.select(F.col("src").alias("v")).union(rows.select("dst")).distinct(), "vertices")
+    parts, schema = [], None
+    while not left.isEmpty():
+        colour = growing.semi_naive(rows.withColumn("label", F.lit(True)), _LEAST_ABOVE, start=left.select(F.lit(0).alias("src"), F.col("v").alias("dst"), F.col("v").alias("label")), max_hops=None).df
+        colour, colour_path = cut(colour.select(F.col("dst").alias("v"), F.col("label").alias("c")), "colours")
+        same = rows.join(colour.withColumnRenamed("v", "src"), "src").join(colour.select(F.col("v").alias("dst"), F.col("c").alias("to")), "dst").where("c = to").select("src", "dst")
+        ends = colour.where("v = c").select(F.col("v").alias("src"), F.col("v").alias("dst"), F.lit(True).alias("label"))
+        back = growing.semi_naive(same.withColumn("label", F.lit(True)), reachability, start=ends, backward=True).df
+        found, part = cut(back.select(F.col("src").alias("v"), F.col("dst").alias("c")), "components")
+        parts.append(part)
+        schema = found.schema
+        gone = found.select("v")
+        following, rows_path = cut(rows.join(gone.withColumnRenamed("v", "src"), "src", "left_anti").join(gone.withColumnRenamed("v", "dst"), "dst", "left_anti"), "edges")
+        rest, rest_path = cut(left.join(gone, "v", "left_anti"), "vertices")
+        for old in (path, left_path, colour_path):
+            drop_path(spark, old)
+        rows, path, left, left_path = following, rows_path, rest, rest_path
+    return spark.read.schema(schema).parquet(*parts) if parts else left.withColumn("c", F.col("v"))
+
+
+#: Carries the smallest label along edges, whose own label plays no part.
+_LEAST_ABOVE = custom("least_above", F.min, lambda a, b: a, None, None, min, lambda a, b: a, idempotent=True, absorptive=True)
+
+
+def condense_scc(edges: DataFrame) -> DataFrame:
+    """Reachability through strong components: (src, dst) of the plain closure, from the closure of the condensed graph alone."""
     rows, _ = cut(edges.select("src", "dst").distinct(), "edges")
-    reach, _ = cut(transitive_closure(rows), "reach")
-    mutual = reach.alias("a").join(reach.alias("b"), (F.col("a.src") == F.col("b.dst")) & (F.col("a.dst") == F.col("b.src"))).select(F.col("a.src").alias("v"), F.col("a.dst").alias("w"))
-    scc, _ = cut(mutual.groupBy("v").agg(F.min("w").alias("c")), "scc")
+    scc, _ = cut(strong_components(rows), "scc")
     top = rows.join(scc.select(F.col("v").alias("src"), F.col("c").alias("cs")), "src").join(scc.select(F.col("v").alias("dst"), F.col("c").alias("cd")), "dst")
     dag, _ = cut(transitive_closure(top.select(F.col("cs").alias("src"), F.col("cd").alias("dst")).where("src <> dst").distinct(), True), "dag")
     dag = dag.unionByName(scc.select(F.col("c").alias("src"), F.col("c").alias("dst"))).distinct()

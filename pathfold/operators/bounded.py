@@ -1,44 +1,77 @@
-"""Closures with given endpoints: only the rows that are asked for are ever built."""
+"""Closures with given endpoints: only the rows that are asked for are ever built, for every algebra and in either direction."""
 
 from __future__ import annotations
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from pathfold.functions.algebra import PathAlgebra
+from pathfold.functions.algebra import PathAlgebra, reachability
 from pathfold.operators import growing
-from pathfold.operators.relation import identity, normalise, reversed_edges
+from pathfold.operators.relation import identity, normalise
 from pathfold.plans.meter import ClosureResult
+from pathfold.runtime import cut
 
 
-def _seed(edges: DataFrame, alg: PathAlgebra, starts: DataFrame) -> DataFrame:
-    return identity(edges, alg).join(starts.select(F.col(starts.columns[0]).alias("src")).distinct(), "src", "left_semi").select("src", "dst", *alg.labels)
+def _ends(frame: DataFrame, name: str) -> DataFrame:
+    return frame.select(F.col(frame.columns[0]).alias(name)).where(f"{name} is not null").distinct()
 
 
-def closure_from(edges: DataFrame, alg: PathAlgebra, sources: DataFrame | None = None, sinks: DataFrame | None = None, max_hops: int | None = None) -> ClosureResult:
-    """Pairs from the sources (one column) to the sinks. With sinks alone the growth runs backwards over reversed edges."""
-    if sources is None and sinks is not None:
-        # chaining must keep its order, so only algebras with a commutative chain may run backwards
-        found = closure_from(reversed_edges(edges), alg, sinks, None, max_hops)
-        return ClosureResult(reversed_edges(found.df), found.meter)
-    rows = normalise(edges, alg)
-    start = _seed(rows, alg, sources)
+def _only(df: DataFrame, sources: DataFrame | None, sinks: DataFrame | None) -> DataFrame:
+    columns = df.columns
+    for frame, name in ((sources, "src"), (sinks, "dst")):
+        if frame is not None:
+            df = df.join(_ends(frame, name), name, "left_semi")
+    return df.select(*columns)
+
+
+def has_unit(alg: PathAlgebra) -> bool:
+    return alg.unit is not None or alg.name.startswith("witness")
+
+
+def reachable_part(edges: DataFrame, sources: DataFrame | None, sinks: DataFrame | None) -> DataFrame:
+    """The edges on walks from the sources, and to the sinks where those are given."""
+    columns = edges.columns
+    for frame, near, far, backward in ((sources, "src", "dst", False), (sinks, "dst", "src", True)):
+        if frame is not None:
+            plain = edges.select("src", "dst").distinct().withColumn("label", F.lit(True))
+            ends = _ends(frame, "v")
+            start = ends.select(F.col("v").alias("src"), F.col("v").alias("dst"), F.lit(True).alias("label"))
+            found = growing.semi_naive(plain, reachability, start=start, backward=backward).df.select(F.col(far).alias("v")).unionByName(ends).distinct()
+            edges = edges.join(found.withColumnRenamed("v", near), near, "left_semi").select(*columns)
+    return edges
+
+
+def closure_from(edges: DataFrame, alg: PathAlgebra, sources: DataFrame | None = None, sinks: DataFrame | None = None, max_hops: int | None = None, reflexive: bool = True) -> ClosureResult:
+    """Pairs from the sources to the sinks (frames of one column; either may be left out). With sinks alone paths grow at their beginning.
+
+    Seeds are the empty paths of the given ends, or their edges where the algebra has no unit or the empty path is not wanted.
+    Raises NonAbsorptiveGraphError where a cycle in reach adds to a label; the planner then eliminates on the part in reach.
+    """
+    if sources is None and sinks is None:
+        raise ValueError("neither sources nor sinks")
+    rows, _ = cut(normalise(edges, alg), "edges")
+    backward = sources is None
+    reflexive = reflexive and has_unit(alg)
+    seeds = identity(rows, alg) if reflexive else rows
+    start = _only(seeds, sources, None) if not backward else _only(seeds, None, sinks)
+    start = start.select("src", "dst", *alg.labels)
+    if max_hops is not None and max_hops < 1 and not reflexive:
+        start = start.where("false")
     if alg.idempotent:
-        out = growing.semi_naive(rows, alg, start=start, max_hops=max_hops)
+        out = growing.semi_naive(rows, alg, start=start, max_hops=max_hops, backward=backward, start_hops=0 if reflexive else 1)
     else:
-        out = _counting(rows, alg, start, max_hops)
-    df = out.df
-    if sinks is not None:
-        df = df.join(sinks.select(F.col(sinks.columns[0]).alias("dst")).distinct(), "dst", "left_semi").select("src", "dst", *alg.labels)
+        out = _counting(rows, alg, start, max_hops, backward, 0 if reflexive else 1)
+    df = out.df if backward or sinks is None else _only(out.df, None, sinks).select("src", "dst", *alg.labels)
     return ClosureResult(df, out.meter)
 
 
-def _counting(rows: DataFrame, alg: PathAlgebra, start: DataFrame, max_hops: int | None) -> ClosureResult:
+def _counting(rows: DataFrame, alg: PathAlgebra, start: DataFrame, max_hops: int | None, backward: bool, lengths: int) -> ClosureResult:
     """Exact lengths for folds that count: each path once."""
     run = growing._Run(rows, alg, "bounded_frontier", True, max_hops)
     last = known = run.keep(start)
-    while run.meter.rounds < run.limit:
-        last = run.keep(run.compose(last, run.edges))
+    while run.more(lengths):
+        last = run.keep(run.compose(run.edges, last) if backward else run.compose(last, run.edges))
+        lengths += 1
         run.meter.rounds += 1
         run.meter.settle(last.count())
         run.guard(last, False)

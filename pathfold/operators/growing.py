@@ -19,18 +19,31 @@ class NonAbsorptiveGraphError(ValueError):
     """A cycle of the graph adds to the label of a pair, so growing would not end."""
 
 
+class NotFinishedError(RuntimeError):
+    """The rounds ran out before the closure was whole; nothing partial is returned."""
+
+
+MOST_ROUNDS = 100_000  # far beyond any path that is folded round by round; reaching it is an error
+
+
 class NotIdempotentError(ValueError):
     """Dropping tuples that changed nothing would lose paths of a fold that counts each path."""
 
 
 class _Run:
     def __init__(self, edges: DataFrame, alg: PathAlgebra, method: str, reflexive: bool, max_hops: int | None):
-        self.alg, self.reflexive, self.limit, self.meter = alg, reflexive, max_hops or 10_000, Meter(method=method)
+        self.alg, self.reflexive, self.hops, self.meter = alg, reflexive, max_hops, Meter(method=method)
         self.spark = edges.sparkSession
         self.edges, _ = cut(normalise(edges, alg), "edges")
         self.keys = ["src", "dst", *(["label"] if alg.fold is None else [])]
         self.paths: list[str] = []
 
+    def more(self, lengths: int) -> bool:
+        """Whether paths of one more edge are wanted. Without a bound on hops the rounds only end with the paths."""
+        if self.hops is None and lengths >= MOST_ROUNDS:
+            raise NotFinishedError(f"{self.meter.method}: {lengths} rounds")
+        return self.hops is None or lengths < self.hops
+
     def keep(self, df: DataFrame) -> DataFrame:
         out, path = cut(df, "round")
         self.paths.append(path)
@@ -69,15 +82,16 @@ class _Run:
 def naive(edges: DataFrame, alg: PathAlgebra, reflexive: bool = True, max_hops: int | None = None) -> ClosureResult:
     """Everything found so far is composed with the edges anew in each round."""
     run = _Run(edges, alg, "naive", reflexive, max_hops)
-    base = run.keep(identity(run.edges, alg)) if reflexive else run.edges
+    base = cut(identity(run.edges, alg), "base")[0] if reflexive else run.edges
     known = base
-    while run.meter.rounds < run.limit:
+    while run.more(run.meter.rounds + (not reflexive)):
         new = run.keep(run.marked(fold_union(run.compose(known, run.edges), base, alg), known))
         run.meter.rounds += 1
         run.meter.settle(new.count())
         run.guard(new, reflexive)
         changed = not new.where("changed").isEmpty()
         known = new.drop("changed")
+        run.forget(2)
         if not changed:
             break
     return run.result(known)
@@ -89,7 +103,7 @@ def frontier(edges: DataFrame, alg: PathAlgebra, reflexive: bool = True, max_hop
     known = run.keep(identity(run.edges, alg)) if reflexive else run.edges
     last = known
     lengths = 0 if reflexive else 1
-    while lengths < run.limit:
+    while run.more(lengths):
         last = run.keep(run.compose(last, run.edges))
         lengths += 1
         run.meter.rounds += 1
@@ -106,15 +120,16 @@ def frontier(edges: DataFrame, alg: PathAlgebra, reflexive: bool = True, max_hop
     return run.result(known)
 
 
-def semi_naive(edges: DataFrame, alg: PathAlgebra, reflexive: bool = True, max_hops: int | None = None, start: DataFrame | None = None) -> ClosureResult:
-    """Only tuples that changed in the last round are extended. `start` seeds the growth with given tuples instead of all vertices."""
+def semi_naive(edges: DataFrame, alg: PathAlgebra, reflexive: bool = True, max_hops: int | None = None, start: DataFrame | None = None, backward: bool = False, start_hops: int = 0) -> ClosureResult:
+    """Only tuples that changed in the last round are extended. `start` seeds the growth with given tuples of `start_hops` edges instead of
+    all vertices; `backward` extends paths at their beginning, so that the order of chaining stays."""
     if not alg.idempotent:
         raise NotIdempotentError(alg.name)
     run = _Run(edges, alg, "semi_naive", reflexive, max_hops)
     known = run.keep(start) if start is not None else run.keep(identity(run.edges, alg)) if reflexive else run.edges
-    delta, lengths = known, 0 if reflexive or start is not None else 1
-    while lengths < run.limit:
-        step = run.keep(run.compose(delta, run.edges))
+    delta, lengths = known, start_hops if start is not None else 0 if reflexive else 1
+    while run.more(lengths):
+        step = run.keep(run.compose(run.edges, delta) if backward else run.compose(delta, run.edges))
         lengths += 1
         run.meter.rounds += 1
         run.meter.settle(step.count())
@@ -135,7 +150,9 @@ def doubling(edges: DataFrame, alg: PathAlgebra, reflexive: bool = True, prune:
     run = _Run(edges, alg, "doubling", reflexive, None)
     prune = (alg.maximizing if prune is None else prune) and alg.fold is not None and not alg.parts
     known, step = (run.keep(identity(run.edges, alg)) if reflexive else None), run.edges
-    while run.meter.rounds < 64:
+    while True:
+        if run.meter.rounds >= 64:
+            raise NotFinishedError("paths longer than 2**64")
         if known is None:
             new = run.keep(run.marked(step, step.where("false")))
         else:

@@ -20,6 +20,16 @@ def normalise(edges: DataFrame, alg: PathAlgebra) -> DataFrame:
     return rows.where(F.col("label") != F.lit(alg.zero))
 
 
+class LabelDomainError(ValueError):
+    """A label for which the algebra's declared properties do not hold, such as a negative cost."""
+
+
+def check_domain(rows: DataFrame, alg: PathAlgebra) -> None:
+    for name, part in alg.parts or (("label", alg),):
+        if part.domain is not None and not rows.where(~part.domain(F.col(name))).isEmpty():
+            raise LabelDomainError(f"a label of {name} lies outside the domain of {part.name}")
+
+
 def fold_union(r: DataFrame, s: DataFrame, alg: PathAlgebra) -> DataFrame:
     """Pairs of either side; the label folds all tuples of both. Partial sums run before the shuffle."""
     return alg.folded(r.select("src", "dst", *alg.labels).unionByName(s.select("src", "dst", *alg.labels)))

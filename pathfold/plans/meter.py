@@ -22,6 +22,8 @@ class Meter:
     star_ops: int = 0
     queue_ops: int = 0
     derivations: int = 0
+    guard_ops: int = 0  # rows or tuples that the zero test let through
+    settled: int = 0
     pairs: int = 0
     seconds: float = 0.0
     _began: float = field(default_factory=time.perf_counter, repr=False)
@@ -56,7 +58,7 @@ class ClosureResult:
     meter: Meter
 
 
-COLUMNS = "graph string, method string, rounds long, plus_ops long, times_ops long, star_ops long, queue_ops long, derivations long, pairs long, seconds double"
+COLUMNS = "graph string, method string, rounds long, plus_ops long, times_ops long, star_ops long, queue_ops long, derivations long, guard_ops long, settled long, pairs long, seconds double"
 
 
 def report(spark: SparkSession, meters: list[Meter]) -> DataFrame:
