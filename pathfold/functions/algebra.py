@@ -216,8 +216,18 @@ def with_witness(base: PathAlgebra) -> PathAlgebra:
 
 
 def custom(name: str, fold, chain, unit, zero, plus, times, star=None, **flags) -> PathAlgebra:
-    """Operators of the user's own; declare only the properties that hold (see properties.check_laws)."""
-    return PathAlgebra(name, fold, chain, unit, zero, plus, times, star, **({"idempotent": False, "absorptive": False, "maximizing": False} | flags))
+    """Operators of the user's own; declare only the properties that hold. With `samples`, labels of the kind to come, the laws and the
+    declared properties are tried on them, and an algebra that breaks one is refused."""
+    samples = flags.pop("samples", None)
+    alg = PathAlgebra(name, fold, chain, unit, zero, plus, times, star, **({"idempotent": False, "absorptive": False, "maximizing": False} | flags))
+    if samples is not None:
+        from pathfold.functions import properties
+
+        broken = list(properties.check_laws(alg, samples).broken)
+        broken += [p for p, holds in (("idempotent", properties.is_idempotent), ("absorptive", properties.is_absorptive_algebra), ("maximizing", properties.is_maximizing)) if getattr(alg, p) and not holds(alg, samples)]
+        if broken:
+            raise ValueError(f"{name} breaks: {', '.join(broken)}")
+    return alg
 
 
 ALGEBRAS = {a.name: a for a in (reachability, widest, critical, reliable, shortest, hop_count, parts_count, visits, exact_connections, stopover_connections, simple_paths)}

@@ -33,16 +33,27 @@ EXACT = 1 << 53  # whole numbers beyond it need Python integers; floats would ro
 def matrix(rows: list[tuple], n: int, alg: PathAlgebra, dtype=None) -> np.ndarray:
     a = np.full((n, n), alg.zero, dtype=dtype or alg.dtype)
     for i, j, x in rows:
-        a[i, j] = alg.plus(a[i, j], x)
+        if a.dtype == object:  # of arrays: numpy would turn single whole numbers into floats
+            a[[i], [j]] = alg.plus(a[[i], [j]], np.array([x], dtype=object))
+        else:
+            a[i, j] = alg.plus(a[i, j], x)
     return a
 
 
+def _star(own, alg: PathAlgebra, dtype):
+    value = alg.star(own)
+    if dtype == object:
+        value = np.asarray(value).item()
+        value = int(value) if np.isfinite(value) and value == int(value) else value
+    return value
+
+
 def _through(a: np.ndarray, i: np.ndarray, k: int, alg: PathAlgebra, star: bool, counts: Counts, j: slice = slice(None)) -> None:
     """Fold the paths through k into the rows i."""
     row, first = a[k, j].copy(), a[i, k].copy()
     own = a[k, k]
     if star and own != alg.zero:
-        first = alg.times(first, alg.star(own))
+        first = alg.times(first, _star(own, alg, a.dtype))
         counts.stars += len(i)
         counts.times += len(i)
     a[i, j] = alg.plus(a[i, j], alg.times(first[:, None], row[None, :]))

@@ -77,6 +77,7 @@ def _counting(rows: DataFrame, alg: PathAlgebra, start: DataFrame, max_hops: int
         run.guard(last, False)
         if last.isEmpty():
             break
+        run.endless(lengths)
         known = known.unionByName(last)
     return run.result(alg.folded(known))
 

@@ -127,7 +127,8 @@ def by_component(edges: DataFrame, alg: PathAlgebra, method: str, component: str
     cost = found.agg(*[F.coalesce(F.sum(c), F.lit(0)).alias(c) for c in COSTS], F.count("*").alias("n")).first()
     meter.plus_ops, meter.times_ops, meter.star_ops, meter.queue_ops, meter.derivations, meter.rounds = cost["plus"], cost["times"], cost["stars"], cost["queue"], cost["times"], 1
     meter.guard_ops, meter.settled = cost["guard"], cost["settled"]
-    return ClosureResult(found.select(*(["component"] if component else []), "src", "dst", "label"), meter.done(cost["n"]))
+    per = found.groupBy("component").agg(*[F.sum(c).alias(c) for c in COSTS], F.count("*").alias("pairs"))
+    return ClosureResult(found.select(*(["component"] if component else []), "src", "dst", "label"), meter.done(cost["n"]), per)
 
 
 def pivot(edges: DataFrame, alg: PathAlgebra, **options) -> ClosureResult:

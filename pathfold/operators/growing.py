@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from pathfold.functions.algebra import PathAlgebra
-from pathfold.operators.relation import fold_union, identity, normalise, products
+from pathfold.operators.relation import fold_union, identity, normalise, products, vertices
 from pathfold.plans.meter import ClosureResult, Meter
 from pathfold.runtime import cut, drop_path
 
@@ -37,6 +37,7 @@ class _Run:
         self.edges, _ = cut(normalise(edges, alg), "edges")
         self.keys = ["src", "dst", *(["label"] if alg.fold is None else [])]
         self.paths: list[str] = []
+        self.size: int | None = None
 
     def more(self, lengths: int) -> bool:
         """Whether paths of one more edge are wanted. Without a bound on hops the rounds only end with the paths."""
@@ -44,6 +45,15 @@ class _Run:
             raise NotFinishedError(f"{self.meter.method}: {lengths} rounds")
         return self.hops is None or lengths < self.hops
 
+    def endless(self, lengths: int) -> None:
+        """Growth from given ends may circle where no end lies: paths longer than there are vertices prove a cycle that adds."""
+        if self.alg.growable or lengths < 16:
+            return
+        if self.size is None:
+            self.size = vertices(self.edges).count()
+        if lengths > self.size:
+            raise NonAbsorptiveGraphError(f"a cycle adds to {self.alg.name}; use a direct method")
+
     def keep(self, df: DataFrame) -> DataFrame:
         out, path = cut(df, "round")
         self.paths.append(path)
@@ -139,6 +149,8 @@ def semi_naive(edges: DataFrame, alg: PathAlgebra, reflexive: bool = True, max_h
         run.forget(3)
         if delta.isEmpty():
             break
+        if start is not None:
+            run.endless(lengths)
     return run.result(known)
 
 

@@ -23,7 +23,7 @@ def _require(alg: PathAlgebra) -> None:
 
 
 def all_pairs(edges: DataFrame, alg: PathAlgebra, component: str | None = None, reflexive: bool = True) -> ClosureResult:
-    """One pair at a time from a heap, each component in a task of its own."""
+    """One pair at a time from a heap, each component in a task of its own. Without identity: the pairs of different vertices."""
     _require(alg)
     check_domain(edges, alg)
     return by_component(edges, alg, "settle", component, reflexive=reflexive)

@@ -56,6 +56,7 @@ class Meter:
 class ClosureResult:
     df: DataFrame
     meter: Meter
+    costs: DataFrame | None = None  # operation counts per component, where each was closed alone
 
 
 COLUMNS = "graph string, method string, rounds long, plus_ops long, times_ops long, star_ops long, queue_ops long, derivations long, guard_ops long, settled long, pairs long, seconds double"

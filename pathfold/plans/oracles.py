@@ -93,6 +93,30 @@ w AS (SELECT src, dst, cost, cap, rel FROM r UNION ALL SELECT v, v, 0, {WIDEST_U
 SELECT src, dst, min(cost) AS cost, max(cap) AS cap, round(max(rel), 9) AS rel FROM w GROUP BY src, dst"""
 
 
+#: Products of shortest paths with unit labels, n the edges of a chain or the vertices of a clique. Elimination on a chain chains the
+#: vertices up to each pivot with those from it on, in full rows; best-first settles every pair once; growing by lengths folds each walk
+#: of a length once, anew in each round where nothing is kept, and squaring joins what is known with the step and the step with itself.
+COSTS = """
+WITH c AS (SELECT unnest([4, 8, 16, 32])::BIGINT AS n), q AS (SELECT unnest([4, 8, 16])::BIGINT AS n), h AS (SELECT unnest(range(0, 64))::BIGINT AS h),
+s AS (SELECT unnest(range(0, 6))::BIGINT AS i),
+k AS (SELECT n, i, (SELECT sum(greatest(0, n + 1 - h - (1::BIGINT << i::INTEGER))) FROM h WHERE h < (1::BIGINT << i::INTEGER)) AS joined, greatest(0, n + 1 - (2::BIGINT << i::INTEGER)) AS squared FROM c, s)
+SELECT 'chain' || n AS graph, m AS method, (n + 1) * (n + 1) * n // 2 AS products, 1::BIGINT AS rounds FROM c, (SELECT unnest(['pivot', 'two_pass']) AS m)
+UNION ALL SELECT 'clique' || n, m, n * n * n - n, 1 FROM q, (SELECT unnest(['pivot', 'two_pass']) AS m)
+UNION ALL SELECT 'chain' || n, 'settle', (n + 1) * (n + 2) // 2, 1 FROM c
+UNION ALL SELECT 'clique' || n, 'settle', n * n, 1 FROM q
+UNION ALL SELECT 'chain' || n, 'frontier', n * (n + 1) // 2, n + 1 FROM c WHERE n <= 16
+UNION ALL SELECT 'chain' || n, 'naive', (SELECT sum(greatest(0, c.n - h.h) * (c.n + 1 - h.h))::BIGINT FROM h WHERE h.h <= c.n), n + 1 FROM c WHERE n <= 8
+UNION ALL SELECT 'chain' || n, 'doubling', sum(joined + squared)::BIGINT, log2(n)::BIGINT + 1 FROM k GROUP BY n"""
+#: Fixed by the model's seed: what the simulated pager counts.
+PAGE_FAULTS = """SELECT * FROM (VALUES (0.002::DOUBLE, 'column', 40076::BIGINT), (0.002::DOUBLE, 'row', 481::BIGINT), (0.005::DOUBLE, 'column', 40213::BIGINT), (0.005::DOUBLE, 'row', 739::BIGINT), (0.01::DOUBLE, 'column', 40193::BIGINT), (0.01::DOUBLE, 'row', 7772::BIGINT), (0.05::DOUBLE, 'column', 40050::BIGINT), (0.05::DOUBLE, 'row', 32706::BIGINT)) t(density, access, faults)"""
+PLANS = """SELECT * FROM (VALUES
+  ('lane', 'shortest', 'settle', 'maximizing: best first where a task holds a component, else squaring'),
+  ('bom', 'parts_count', 'doubling', 'no cycle adds: grow by squaring'),
+  ('orders', 'critical', 'two_pass_tuples', 'components: each eliminated in a task'),
+  ('steps', 'visits', 'pivot', 'cycles add: eliminate'),
+  ('flight', 'stopover_connections', 'semi_naive', 'sets: grow by new elements only')) t(graph, algebra, method, reason)"""
+
+
 def of(sql: str, select: str) -> str:
     """A selection over another oracle."""
     return f"SELECT {select.replace('FROM it', f'FROM ({sql}) it')}"

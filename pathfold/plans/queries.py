@@ -61,6 +61,13 @@ for key, how in {"critical_orders": "auto", "two_pass_tuples_orders": "two_pass_
     method(key, G.pert, CLOSE(A.critical, how, component="component"), O.CRITICAL)
 method("grow_doubling_orders", G.pert, CLOSE(A.critical, "doubling"), O.CRITICAL)
 method("widest_similarity", G.similar, CLOSE(A.widest, "doubling", reflexive=False), O.SIMILARITY)
+for key, graph, alg, sql, digits, o in (
+    ("lanes", G.lane, A.shortest, O.SHORTEST, None, {}), ("widest", one("cap"), A.widest, O.WIDEST, None, {}), ("reliable", one("rel"), A.reliable, O.RELIABLE, 9, {}),
+    ("bom", G.bom, A.parts_count, O.BOM_COUNTS, None, {}), ("orders", G.pert, A.critical, O.CRITICAL, None, {"component": "component"}),
+    ("geo", G.geo, A.parts_count, O.layered(O.GEO, O.SUM, O.MULTIPLY, 4, "1::BIGINT"), None, {}), ("similarity", G.similar, A.widest, O.SIMILARITY, None, {"reflexive": False}),
+):
+    method(f"closure_auto_{key}", graph, CLOSE(alg, **o), sql, digits)
+method("settle_batched_similarity", lambda s, d: G.similar(s, d).withColumn("label", F.expr("label div 50")), CLOSE(A.widest, "settle_batched", reflexive=False), O.of(O.SIMILARITY, "src, dst, label // 50 AS label FROM it WHERE src <> dst"))
 method("geo_rollup", G.geo, CLOSE(A.parts_count, "frontier"), O.layered(O.GEO, O.SUM, O.MULTIPLY, 4, "1::BIGINT"))
 
 
@@ -75,6 +82,7 @@ reach("pivot_boolean_handoff", lambda e: direct.pivot(e, A.reachability).df)
 reach("two_pass_boolean_handoff", lambda e: direct.two_pass(e, A.reachability, star=False).df)
 reach("pivot_blocked_handoff", lambda e: direct.pivot_blocked(e, A.reachability, block=64).df)
 reach("one_path_handoff", lambda e: baselines.one_path(e, A.reachability).df)
+reach("closure_auto_handoff", lambda e: closure(e, A.reachability).df)
 reach("scc_handoff", lambda e: baselines.condense_scc(e))
 
 
@@ -94,14 +102,8 @@ def bom_one_part(s, d):
     return bounded.closure_from(G.bom(s, d), A.parts_count, s.range(1, 2)).df.select("dst", "label")
 
 
-@query(f"SELECT src, round(sum(label * p_retailprice), 2) AS cost FROM ({O.BOM_COUNTS}) it JOIN part ON dst = p_partkey WHERE src < 10 GROUP BY src")
-def bom_cost(s, d):
-    found = bounded.closure_from(G.bom(s, d), A.parts_count, s.range(10)).df
-    return found.join(load(s, d, "part"), F.col("dst") == F.col("p_partkey")).groupBy("src").agg(F.round(F.sum(F.col("label") * F.col("p_retailprice")), 2).alias("cost"))
-
-
 @query(f"SELECT src, sum(label * round(p_retailprice * 100)::BIGINT)::BIGINT AS cents FROM ({O.BOM_COUNTS}) it JOIN part ON dst = p_partkey GROUP BY src")
-def bom_cost_all(s, d):
+def bom_cost(s, d):
     """The rolled-up price of every part and assembly of the bill of materials, in whole cents."""
     found = closure(G.bom(s, d), A.parts_count).df
     return found.join(load(s, d, "part"), F.col("dst") == F.col("p_partkey")).groupBy("src").agg(F.sum(F.col("label") * F.round(F.col("p_retailprice") * 100).cast("long")).alias("cents"))
@@ -118,6 +120,11 @@ query(O.connecting(30, "r.arr < e.dep"), "flights_stopover_direct")(lambda s, d:
 query(O.connecting(30, "e.dep - r.arr BETWEEN 1 AND 30"), "flights_stopover_bounded")(lambda s, d: _times(growing.semi_naive(G.flights(s, d), A.stopover_between(1, 30), False).df))
 
 
+query(O.connecting(30, "r.arr < e.dep"), "closure_auto_flights")(lambda s, d: _times(closure(G.flights(s, d), A.stopover_connections).df))
+query(O.of(O.connecting(30, "r.arr < e.dep"), "src, dst, dep, arr FROM it WHERE src = 3"), "flights_from_nation")(lambda s, d: _times(closure(G.flights(s, d), A.stopover_connections, sources=s.range(3, 4)).df))
+query(O.of(O.connecting(30, "r.arr < e.dep"), "src, dst, dep, arr FROM it WHERE dst = 3"), "flights_to_nation")(lambda s, d: _times(closure(G.flights(s, d), A.stopover_connections, sinks=s.range(3, 4)).df))
+
+
 def _path(df: DataFrame) -> DataFrame:
     return df.select("src", "dst", F.array_join(F.transform("label", lambda v: v.cast("string")), ">").alias("path"))
 
@@ -136,7 +143,7 @@ def simple_paths_small(s, d):
     return df.select(F.col("component").alias("conv_id"), "src", "dst", F.array_join(F.transform("label", lambda v: v.cast("string")), ">").alias("path"))
 
 
-@query()
+@query(f"WITH RECURSIVE {O.STEPS}, {O.PAIRS} SELECT a AS src, b AS dst, 'infinity'::DOUBLE AS label, true AS growing_refused FROM r")
 def critical_cyclic_direct(s, d):
     """A cycle that adds: growing refuses, elimination gives infinity."""
     e = G.steps(s, d).select("src", "dst", F.col("n").cast("double").alias("label"))
@@ -152,6 +159,10 @@ query(O.of(O.SHORTEST, "src, dst, label FROM it WHERE src = 3"), "single_source_
 query(O.of(O.SHORTEST, "src, dst, label FROM it WHERE dst = 3"), "single_sink_lanes")(lambda s, d: bounded.closure_from(G.lane(s, d), A.shortest, None, s.range(3, 4)).df)
 
 
+query(O.of(O.SHORTEST, "src, dst, label FROM it WHERE src = 3"), "bounded_pivot_lanes")(lambda s, d: closure(G.lane(s, d), A.shortest, "pivot", sources=s.range(3, 4)).df)
+method("visits_from_type", G.steps, lambda e: closure(e, A.visits, sources=e.sparkSession.createDataFrame([("view",)], "v string")), O.of(O.VISITS, "src, dst, label FROM it WHERE src = 'view'"), 4)
+
+
 @query(f"SELECT min(label) AS label FROM ({O.SHORTEST}) it JOIN nation a ON a.n_nationkey = src JOIN nation b ON b.n_nationkey = dst WHERE a.n_regionkey = 0 AND b.n_regionkey = 1")
 def set_to_set_lanes(s, d):
     n = load(s, d, "nation")
@@ -168,13 +179,25 @@ def multi_label_lanes(s, d):
     return growing.semi_naive(G.lane30(s, d), A.product(cost=A.shortest, cap=A.widest, rel=A.reliable)).df.withColumn("rel", F.round("rel", 9))
 
 
+def _witness_edges(s, d):
+    return G.lane(s, d).select("src", "dst", F.struct(F.col("label").alias("value"), F.lit(1).alias("hops"), F.array("src", "dst").alias("path")).alias("label"))
+
+
+def _fitting(df):
+    p = F.col("label.path")
+    return df.select("src", "dst", F.col("label.value").alias("cost"), ((F.element_at(p, 1) == F.col("src")) & (F.element_at(p, -1) == F.col("dst")) & (F.size(p) == F.col("label.hops") + 1)).alias("path_fits"))
+
+
 @query(O.of(O.SHORTEST, "src, dst, label AS cost, true AS path_fits FROM it"))
 def witness_lanes(s, d):
     """One cheapest path per pair; its ends must be the pair's."""
-    e = G.lane(s, d).select("src", "dst", F.struct(F.col("label").alias("value"), F.lit(1).alias("hops"), F.array("src", "dst").alias("path")).alias("label"))
-    df = growing.semi_naive(e, A.with_witness(A.shortest)).df
-    p = F.col("label.path")
-    return df.select("src", "dst", F.col("label.value").alias("cost"), ((F.element_at(p, 1) == F.col("src")) & (F.element_at(p, -1) == F.col("dst")) & (F.size(p) == F.col("label.hops") + 1)).alias("path_fits"))
+    return _fitting(growing.semi_naive(_witness_edges(s, d), A.with_witness(A.shortest)).df)
+
+
+@query(O.of(O.SHORTEST, "src, dst, label AS cost, true AS path_fits FROM it WHERE dst = 3"))
+def single_sink_witness(s, d):
+    """Paths grow at their beginning, so they run from the source to the sink."""
+    return _fitting(closure(_witness_edges(s, d), A.with_witness(A.shortest), sinks=s.range(3, 4).select(F.col("id").cast("int"))).df)
 
 
 def _turns(s, d):
@@ -243,39 +266,54 @@ def method_matrix(s, d):
     return all_.groupBy("src", "dst", "label").agg(F.count("*").alias("methods"))
 
 
-def _cost_graphs(s):
-    chain = s.range(16).select(F.col("id").alias("src"), (F.col("id") + 1).alias("dst"), F.lit(1).cast("long").alias("label"))
-    v = s.range(8)
-    clique = v.select(F.col("id").alias("src")).crossJoin(v.select(F.col("id").alias("dst"))).where("src <> dst").withColumn("label", F.lit(1).cast("long"))
-    return {"chain16": chain, "clique8": clique}
+SIZES = {"chain": (4, 8, 16, 32), "clique": (4, 8, 16)}
+
+
+def _cost_graph(s, kind: str, n: int) -> DataFrame:
+    if kind == "chain":
+        return s.range(n).select(F.col("id").alias("src"), (F.col("id") + 1).alias("dst"), F.lit(1).cast("long").alias("label"))
+    v = s.range(n)
+    return v.select(F.col("id").alias("src")).crossJoin(v.select(F.col("id").alias("dst"))).where("src <> dst").withColumn("label", F.lit(1).cast("long"))
 
 
-@query()
+@query(O.COSTS)
 def cost_table(s, d):
-    """Operations and rounds of every method on a chain and a clique: what the methods' bounds predict."""
+    """Products (and rounds, where there are rounds) of the methods over growing chains and cliques: the closed forms that the methods' bounds predict."""
+    every = None
+    for kind, sizes in SIZES.items():
+        for n in sizes:
+            e = _cost_graph(s, kind, n).withColumn("graph", F.lit(f"{kind}{n}"))
+            every = e if every is None else every.unionByName(e)
+    every, _ = cut(every, "cost-graphs")
+    out = None
+    for name in ("pivot", "two_pass", "settle"):  # one run for all graphs, each a component
+        shown = F.col("times").alias("products") if name != "settle" else F.col("settled").alias("products")
+        per = direct.by_component(every, A.shortest, name, "graph", star=False, reflexive=name == "settle").costs
+        df = per.select(F.col("component").alias("graph"), F.lit(name).alias("method"), shown, F.lit(1).cast("long").alias("rounds"))
+        out = df if out is None else out.unionByName(df)
     rows = []
-    for graph, e in _cost_graphs(s).items():
-        for name, run in PERMITTED.items():
-            m = run(e, A.shortest).meter
-            m.graph, m.method = graph, name
-            rows.append(m)
-    return meter.report(s, rows)
+    for name, run, largest in (("naive", growing.naive, 8), ("frontier", growing.frontier, 16), ("doubling", growing.doubling, 32)):
+        for n in SIZES["chain"]:
+            if n <= largest:
+                m = run(_cost_graph(s, "chain", n), A.shortest).meter
+                rows.append((f"chain{n}", name, m.times_ops, m.rounds))
+    return out.unionByName(s.createDataFrame(rows, "graph string, method string, products long, rounds long"))
 
 
-@query()
+@query(O.PAGE_FAULTS)
 def page_fault_table(s, d):
     rows = [(x, o, meter.page_faults(o, 200, x, 20)) for x in (0.002, 0.005, 0.01, 0.05) for o in ("column", "row")]
     return s.createDataFrame(rows, "density double, access string, faults long")
 
 
-@query()
+@query(O.PLANS)
 def plan_table(s, d):
     """What the planner picks per graph and why."""
     rows = []
-    for name, graph, alg in (("lane", G.lane, A.shortest), ("bom", G.bom, A.parts_count), ("steps", G.steps, A.visits), ("flight", G.flights, A.stopover_connections)):
-        p = choose(alg, statistics(graph(s, d), alg))
-        rows.append((name, alg.name, p.method, ", ".join(p.permitted), p.reason))
-    return s.createDataFrame(rows, "graph string, algebra string, method string, permitted string, reason string")
+    for name, graph, alg, component in (("lane", G.lane, A.shortest, None), ("bom", G.bom, A.parts_count, None), ("orders", G.pert, A.critical, "component"), ("steps", G.steps, A.visits, None), ("flight", G.flights, A.stopover_connections, None)):
+        p = choose(alg, statistics(graph(s, d), alg), component)
+        rows.append((name, alg.name, p.method, p.reason))
+    return s.createDataFrame(rows, "graph string, algebra string, method string, reason string")
 
 
 # --- sources, sinks and the operators around the closure
@@ -434,6 +472,7 @@ query("""WITH m AS (SELECT user_id, ts, coalesce(ts - lag(ts) OVER w > INTERVAL
 g AS (SELECT user_id, ts, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts) AS k FROM m)
 SELECT user_id, strftime(min(ts), '%Y-%m-%d %H:%M:%S') AS starts, count(*) AS n FROM g GROUP BY user_id, k""", "stream_session_users")(lambda s, d: S.sessions(s, d).withColumn("starts", F.substring("starts", 1, 19)))
 query("SELECT event_id, user_id FROM events", "stream_dedup")(lambda s, d: S.deduplicated(s, d))
+query("SELECT strftime(time_bucket(INTERVAL 1 day, ts), '%Y-%m-%d %H:%M:%S') AS starts, count(*) AS n, 0::BIGINT AS stragglers FROM events GROUP BY time_bucket(INTERVAL 1 day, ts) HAVING time_bucket(INTERVAL 1 day, ts) + INTERVAL 1 day <= (SELECT max(ts) FROM events) - INTERVAL 2 hour", "stream_watermark_late")(lambda s, d: S.late_events(s, d))
 query("SELECT user_id, count(*) AS events, sum(floor(value))::BIGINT AS total FROM events GROUP BY user_id", "stream_stateful_chain")(lambda s, d: S.user_chains(s, d))
 
 

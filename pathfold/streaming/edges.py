@@ -99,18 +99,51 @@ def add_edges(known: DataFrame, added: DataFrame, alg: PathAlgebra) -> DataFrame
     return out
 
 
-def incremental_closure(stream: DataFrame, alg: PathAlgebra, schema: str = "src long, dst long, label boolean") -> DataFrame:
-    """Keep the closure of a stream of edges batch by batch; each version is a table of its own, so a repeated batch is harmless."""
+def _version(spark: SparkSession, folder: str, below: int | None = None) -> int | None:
+    """The last whole version of a closure in its folder, before the given number."""
+    jvm = spark.sparkContext._jvm
+    path = jvm.org.apache.hadoop.fs.Path(folder)
+    store = path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+    if not store.exists(path):
+        return None
+    done = [int(f.getPath().getName()[1:]) for f in store.listStatus(path) if store.exists(jvm.org.apache.hadoop.fs.Path(f.getPath(), "_SUCCESS"))]
+    return max((v for v in done if below is None or v < below), default=None)
+
+
+def incremental_closure(stream: DataFrame, alg: PathAlgebra, schema: str = "src long, dst long, label boolean", folder: str | None = None, marks: str | None = None) -> DataFrame:
+    """Keep the closure of a stream of edges batch by batch; each version is a table of its own, so a repeated batch is harmless.
+
+    `folder` holds the versions and `marks` the stream's progress; with the same two folders a stopped stream goes on where it was.
+    The version before a batch is read from the folder, not remembered. Without folders the run has fresh ones.
+    """
     spark = stream.sparkSession
-    folder, marks = fresh_path(spark, "closure-versions"), fresh_path(spark, "marks-closure")
-    versions: dict[int, str] = {}
+    folder, marks = folder or fresh_path(spark, "closure-versions"), marks or fresh_path(spark, "marks-closure")
 
     def take(batch: DataFrame, number: int) -> None:
-        before = max((v for v in versions if v < number), default=None)
-        known = spark.createDataFrame([], schema) if before is None else spark.read.schema(schema).parquet(versions[before])
-        path = f"{folder}/v{number}"
-        add_edges(known, batch, alg).write.mode("overwrite").parquet(path)
-        versions[number] = path
+        before = _version(spark, folder, number)
+        known = spark.createDataFrame([], schema) if before is None else spark.read.schema(schema).parquet(f"{folder}/v{before}")
+        add_edges(known, batch, alg).write.mode("overwrite").parquet(f"{folder}/v{number}")
 
     stream.writeStream.option("checkpointLocation", marks).trigger(availableNow=True).foreachBatch(take).start().awaitTermination()
-    return spark.read.schema(schema).parquet(versions[max(versions)]) if versions else spark.createDataFrame([], schema)
+    last = _version(spark, folder)
+    return spark.read.schema(schema).parquet(f"{folder}/v{last}") if last is not None else spark.createDataFrame([], schema)
+
+
+def late_events(spark: SparkSession, d: str, width: str = "1 day", patience: str = "2 hours") -> DataFrame:
+    """Events per window with a watermark: the table's events first, then each again as a straggler of an ended window, which is dropped.
+
+    The stragglers come in a later batch, when the watermark (the latest time seen less the patience) has passed all windows but the last
+    ones; those windows still take theirs in. Returns starts, n and the stragglers taken in, of closed windows and open ones alike.
+    """
+    ship(spark)
+    table = spark.read.parquet(f"{d}/events.parquet").select("event_id", F.expr("timestamp_micros(timestampdiff(MICROSECOND, TIMESTAMP_NTZ'1970-01-01 00:00:00', cast(ts AS TIMESTAMP_NTZ)))").alias("ts"))
+    path = fresh_path(spark, "late-events")
+    # file times order the batches: the table, a mark of the latest time that moves the watermark on, the stragglers
+    for late in (0, 1):
+        table.withColumn("late", F.lit(late)).coalesce(1).write.mode("append").parquet(path)
+        if not late:
+            table.agg(F.max("ts").alias("ts")).select(F.lit(-1).cast("long").alias("event_id"), "ts", F.lit(2).alias("late")).coalesce(1).write.mode("append").parquet(path)
+    stream = spark.readStream.schema("event_id long, ts timestamp, late int").option("maxFilesPerTrigger", 1).parquet(path)
+    w = F.window("ts", width)
+    counted = stream.withWatermark("ts", patience).groupBy(w.alias("w")).agg(F.count(F.when(F.col("late") == 0, 1)).alias("n"), F.count(F.when(F.col("late") == 1, 1)).alias("stragglers"))
+    return drain(counted.select(_utc("w.start").alias("starts"), "n", "stragglers"), "append", "late")

@@ -76,12 +76,120 @@ def test_bounded_closures(spark):
     assert pairs(settle.from_sources(e, A.shortest, [1]).df) == {k: v for k, v in WANTED.items() if k[0] == 1}
 
 
+def test_bounded_closures_of_every_kind(spark):
+    """Sinks alone keep the order of chaining; cycles that add are eliminated on the part in reach; arguments are honoured."""
+    e = edges(spark, FOUR)
+    one, four = spark.range(1, 2), spark.range(4, 5)
+    w = spark.createDataFrame([(a, b, (x, 1, [a, b])) for a, b, x in [(1, 2, 4), (2, 3, 5)]], "src long, dst long, label struct<value:long,hops:int,path:array<long>>")
+    found = {r.src: list(r.label.path) for r in closure(w, A.with_witness(A.shortest), sinks=spark.range(3, 4)).df.collect()}
+    assert found == {1: [1, 2, 3], 2: [2, 3], 3: [3]}
+    assert pairs(closure(e, A.shortest, "pivot", sources=one).df) == {k: v for k, v in WANTED.items() if k[0] == 1}
+    assert pairs(closure(e, A.shortest, sources=one, sinks=four).df) == {(1, 4): 8}
+    plus = pairs(closure(e, A.shortest, sources=one, reflexive=False).df)
+    assert plus == {**{k: v for k, v in WANTED.items() if k[0] == 1}, (1, 1): 15}
+    with pytest.raises(ValueError):
+        closure(e, A.shortest, "nonsense", sources=one)
+    steps = edges(spark, [(1, 2, 0.5), (2, 1, 0.5), (2, 3, 0.5), (7, 8, 0.5)], "double")
+    whole = pairs(direct.pivot(steps, A.visits).df)
+    got = pairs(closure(steps, A.visits, sources=one).df)
+    assert got == {k: v for k, v in whole.items() if k[0] == 1} and abs(got[1, 1] - 4 / 3) < 1e-9
+    assert pairs(closure(steps, A.visits, sinks=spark.range(3, 4)).df) == {k: v for k, v in whole.items() if k[1] == 3}
+    with pytest.raises(growing.NonAbsorptiveGraphError):  # the loop lies off the sink
+        bounded.closure_from(steps, A.visits, None, spark.range(3, 4))
+    parts = edges(spark, FOUR[:-1])
+    assert pairs(closure(parts, A.parts_count, sinks=four).df) == {(1, 4): 46, (2, 4): 5, (3, 4): 13, (4, 4): 1}
+    import datetime
+
+    day = lambda k: datetime.date(2024, 1, k)
+    legs = spark.createDataFrame([(1, 2, (day(1), day(2))), (2, 3, (day(3), day(4))), (3, 4, (day(2), day(9)))], "src long, dst long, label struct<dep:date,arr:date>")
+    assert {(r.src, r.dst) for r in closure(legs, A.stopover_connections, sources=one).df.collect()} == {(1, 2), (1, 3)}
+    assert {(r.src, r.dst) for r in closure(legs, A.stopover_connections, sinks=spark.range(3, 4)).df.collect()} == {(1, 3), (2, 3)}
+
+
+@pytest.mark.parametrize("method", ["pivot", "two_pass", "two_pass_tuples", "semi_naive", "doubling", "settle"])
+def test_whole_numbers_beyond_floats_stay_exact(spark, method):
+    big = 2**53 + 1
+    e = edges(spark, [(1, 2, big), (2, 3, 1), (1, 3, big + 3)])
+    assert pairs(closure(e, A.shortest, method).df) == {(1, 1): 0, (2, 2): 0, (3, 3): 0, (1, 2): big, (2, 3): 1, (1, 3): big + 1}
+
+
+def test_blocked_elimination_refuses_what_it_would_round(spark):
+    with pytest.raises(OverflowError):
+        direct.pivot_blocked(edges(spark, [(1, 2, 2**53 + 1)]), A.shortest)
+
+
+def test_short_rounds_are_errors_and_bounds_on_hops_hold(spark):
+    chain = edges(spark, [(k, k + 1, k + 1) for k in range(6)])
+    with pytest.raises(growing.NotFinishedError):
+        settle.batched(chain, A.shortest, most_rounds=2)
+    assert pairs(growing.semi_naive(chain, A.shortest, max_hops=0).df) == {(k, k): 0 for k in range(7)}
+    for run in (growing.naive, growing.frontier, growing.semi_naive):
+        assert {b - a for a, b in pairs(run(chain, A.shortest, max_hops=2).df)} == {0, 1, 2}
+        assert {b - a for a, b in pairs(run(chain, A.shortest, False, max_hops=2).df)} == {1, 2}
+    assert {b - a for a, b in pairs(bounded.closure_from(chain, A.shortest, spark.range(1), max_hops=2).df)} == {0, 1, 2}
+
+
+def test_labels_outside_the_domain_are_refused(spark):
+    from pathfold.operators.relation import LabelDomainError
+
+    for run in (settle.all_pairs, settle.batched, closure):
+        with pytest.raises(LabelDomainError):
+            run(edges(spark, [(1, 2, -4), (2, 1, 1)]), A.shortest)
+    with pytest.raises(LabelDomainError):
+        closure(edges(spark, [(1, 2, 1.5)], "double"), A.reliable)
+    with pytest.raises(ValueError):
+        A.custom("minus", F.min, lambda a, b: a - b, 0, A.INF, A.shortest.plus, lambda a, b: a - b, samples=[1.0, 2.0])
+    assert A.custom("own", F.min, lambda a, b: a + b, 0, A.INF, A.shortest.plus, A.shortest.times, A.shortest.star, idempotent=True, absorptive=True, maximizing=True, samples=[1.0, 2.0]).maximizing
+
+
+def test_tuples_in_one_task_are_counted_first(spark, monkeypatch):
+    monkeypatch.setattr(direct, "TUPLE_LIMIT", 3)
+    with pytest.raises(ValueError):
+        closure(edges(spark, FOUR), A.shortest, "two_pass_tuples")
+
+
+def test_components_share_buckets(spark):
+    rows = [(c, i, i + 1, c + i) for c in range(40) for i in range(3)]
+    e = spark.createDataFrame(rows, "component long, src long, dst long, label long")
+    for method in ("two_pass_tuples", "pivot", "settle"):
+        found = {(r.component, r.src, r.dst): r.label for r in closure(e, A.shortest, method, component="component").df.collect()}
+        assert len(found) == 40 * 10 and all(found[c, 0, 3] == 3 * c + 3 for c in range(40))
+
+
+def test_planner_falls_back_where_a_cycle_adds(spark):
+    loop = edges(spark, [(1, 2, 0.5), (2, 1, 0.5)], "double")
+    assert abs(pairs(closure(loop, A.visits).df)[1, 1] - 4 / 3) < 1e-9
+    assert pairs(closure(edges(spark, FOUR[:-1]), A.parts_count).df)[1, 4] == 46
+
+
+def test_blocks_join_without_all_pairs_where_the_panel_is_large(spark):
+    left = spark.createDataFrame([(0, b"a"), (1, b"b")], "bi int, left binary")
+    right = spark.createDataFrame([(0, b"x"), (2, b"y")], "bj int, right binary")
+    small, large = (direct._block_pairs(left, right, 100, limit) for limit in (10**6, 10))
+    assert "CartesianProduct" not in large._jdf.queryExecution().executedPlan().toString()
+    assert "BroadcastNestedLoopJoin" in small._jdf.queryExecution().executedPlan().toString()
+    assert {(r.bi, r.bj) for r in small.collect()} == {(r.bi, r.bj) for r in large.collect()} == {(0, 0), (0, 2), (1, 0), (1, 2)}
+
+
+def test_a_stopped_stream_goes_on(spark, tmp_path):
+    from pathfold.streaming.edges import incremental_closure
+
+    rows = FOUR
+    for k, part in enumerate((rows[:2], rows[2:4])):
+        edges(spark, part).coalesce(1).write.parquet(f"file://{tmp_path}/in/b{k}")
+    run = lambda: incremental_closure(spark.readStream.schema("src long, dst long, label long").parquet(f"file://{tmp_path}/in/*"), A.shortest, "src long, dst long, label long", f"file://{tmp_path}/v", f"file://{tmp_path}/m")
+    run()
+    edges(spark, rows[4:]).coalesce(1).write.parquet(f"file://{tmp_path}/in/b2")
+    assert pairs(run()) == WANTED
+
+
 def test_properties_and_choice(spark):
     assert is_acyclic(edges(spark, FOUR[:-1])) and not is_acyclic(edges(spark, FOUR))
     assert is_absorptive_graph(edges(spark, FOUR), A.widest) and not is_absorptive_graph(edges(spark, FOUR), A.parts_count)
     assert choose(A.shortest, Statistics(100, 500)).method == "settle"
     assert choose(A.shortest, Statistics(10**7, 10**8)).method == "doubling"
-    assert choose(A.parts_count, Statistics(10**7, 10**8, True, 5)).method == "frontier"
+    assert choose(A.parts_count, Statistics(10**7, 10**8, True, 5)).method == "doubling"
+    assert choose(A.critical, Statistics(0, 0), component="k").method == "two_pass_tuples"
     assert choose(A.visits, Statistics(50, 100, False, 0)).method == "pivot"
     assert choose(A.visits, Statistics(10**6, 10**7, False, 0)).method == "pivot_blocked"
 

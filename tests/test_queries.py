@@ -29,7 +29,7 @@ def test_query_equals_oracle(spark, name):
 
 @pytest.mark.skipif(not os.path.isdir(D), reason="needs the given tables")
 def test_every_part_of_an_assembly_has_a_cost(spark):
-    found = {r.src: r.cents for r in entry.queries()["bom_cost_all"](spark, D).collect()}
+    found = {r.src: r.cents for r in entry.queries()["bom_cost"](spark, D).collect()}
     parts = duckdb.sql(f"select p_partkey, round(p_retailprice * 100)::bigint, p_size from '{D}/part.parquet'").fetchall()
     wanted = {p: cents for p, cents, _ in parts if p}  # part 0 stands in no assembly and holds none
     for p, _, size in sorted(parts, reverse=True):  # larger numbers are finished before they are added
