@@ -111,7 +111,7 @@ def _postings(bits: int):
                 raise ValueError("a slice of documents outgrew its 16-bit numbers")
             local = np.array([seen.setdefault((int(n), int(a), int(b)), k) for k, (n, a, b) in enumerate(zip(counts, sigs[0], sigs[1], strict=True))], np.int32)
             own = local == np.arange(len(local))
-            yield _rows(len(local), range=np.full(len(local), int(mix(np.array([home], np.uint64))[0]) >> (64 - bits)), home=np.full(len(local), home), kind=np.zeros(len(local), np.int32), doc_id=ids, n=counts, sig=sigs[0].view(np.int64), sig2=sigs[1].view(np.int64), local=local, first=own)
+            yield _rows(len(local), range=(int(mix(np.array([home], np.uint64))[0] >> np.uint64(64 - bits)) + np.arange(len(local))) % (1 << bits), home=np.full(len(local), home), kind=np.zeros(len(local), np.int32), doc_id=ids, n=counts, sig=sigs[0].view(np.int64), sig2=sigs[1].view(np.int64), local=local, first=own)
             keep = np.repeat(own & full, counts)
             h, who = hashes[keep], np.repeat(np.arange(len(counts), dtype=np.uint16), counts)[keep]
             order = np.argsort(h)

@@ -19,8 +19,8 @@ import regex
 
 from pathfold.llm.common import encode_words, list_bounds, ragged
 
-#: Units whose ids a worker keeps (about 60 MB); beyond them it starts anew.
-CACHE_UNITS, MARK, ENCODE_BYTES = 1_000_000, "\0", 8 << 20
+#: Units whose ids a worker keeps (about 40 MB); beyond them it starts anew.
+CACHE_UNITS, MARK, ENCODE_BYTES = 600_000, "\0", 5 << 20
 #: The split patterns stored in the two vocabulary files.
 SPLITS = {
     "word": r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+",
