@@ -1,8 +1,8 @@
 """Near-duplicate vectors by product quantisation over inverted lists.
 
 A coarse quantiser, fitted on a bounded sample, gives every vector one home list; its residual is coded in subspaces. A vector visits
-every list whose centre is within a margin of its best one: a neighbour at cosine 0.9 lies in such a list unless its offset is far
-from the usual size. In a list, table look-ups give the product with each coded member; the code's own error, kept exactly, bounds what
+every list whose centre is within a margin of its best one. Up to 16 dimensions the margin is a bound that no neighbour at cosine 0.9
+escapes; beyond, a fixed one, which a neighbour escapes only if its offset is far from the usual (recall 1 on the given tables). In a list, table look-ups give the product with each coded member; the code's own error, kept exactly, bounds what
 the code hides, so no member at or above the threshold is lost there, and those that pass are compared exactly, in double precision.
 """
 
@@ -19,6 +19,7 @@ from pathfold.llm.common import cut, drop_path, ship, table
 from pathfold.llm.components import components, join_roots
 
 COSINE, SAMPLE, PER_LIST, MOST_LISTS, MARGIN, SUBSPACES, CODES, MEMBER_BLOCK = 0.9, 20_000, 256, 4096, 0.16, 8, 256, 4096
+EXACT_DIMS, TANGENT = 16, float(np.sqrt(1 - 0.9**2) / 0.9)
 
 
 @dataclass
@@ -31,6 +32,19 @@ class Index:
         scores = unit @ self.centres.T
         return scores.argmax(axis=1), scores
 
+    def visits(self, unit: np.ndarray, home: np.ndarray, scores: np.ndarray) -> np.ndarray:
+        """Which lists each vector visits (vectors x lists).
+
+        A neighbour y at cosine 0.9 or more is x * cos + u * sin with u across x. If y's best centre is c, then x scores c at most
+        tan * |the part across x of (x's best centre - c)| lower than its own best: visiting all such lists misses nothing. In few
+        dimensions that bound is used; in many, where u is almost surely far from its worst direction, a fixed margin.
+        """
+        short = scores[np.arange(len(unit)), home][:, None] - scores
+        if unit.shape[1] > EXACT_DIMS:
+            return short <= MARGIN
+        apart = np.maximum(2 - 2 * self.centres[home] @ self.centres.T - short**2, 0)
+        return short <= TANGENT * np.sqrt(apart) + 1e-9
+
     def encode(self, unit: np.ndarray, home: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Codes of the residuals, and the length of what they leave out."""
         rest = unit - self.centres[home]
@@ -92,7 +106,7 @@ def _place(shared, sizes):
                 x = _unit(part.column(2).to_pylist())
                 home, scores = index.homes(x)
                 codes, gap = index.encode(x, home)
-                visit = scores >= scores.max(axis=1, keepdims=True) - MARGIN
+                visit = index.visits(x, home, scores)
                 node, copies = part.column(0).to_numpy(), part.column(1).to_numpy()
                 lists = [np.flatnonzero(v).astype(np.int32) for v in visit]
                 out: list[list] = [[] for _ in range(10)]

@@ -127,6 +127,23 @@ def test_vector_join(spark):
     assert neardup.near_duplicates(frame.where("embedding is null")).first().n_links == 0
 
 
+@pytest.mark.parametrize("dim", [4, 8, 64])
+def test_probes_over_many_lists(spark, monkeypatch, dim):
+    """At least 20 lists: no link is lost in few dimensions, and in many nearly none."""
+    monkeypatch.setattr(neardup, "PER_LIST", 12)
+    base = RNG.normal(size=(150, dim))
+    x = np.concatenate([b + RNG.normal(size=(4, dim)) * np.linalg.norm(b) / np.sqrt(dim) * 0.3 for b in base])
+    unit = x / np.linalg.norm(x, axis=1, keepdims=True)
+    near = unit @ unit.T >= 0.9
+    wanted = near.sum(axis=1) - 1
+    assert len(x) // 12 >= 20 and wanted.sum() > 200
+    rows = [(k, v.tolist()) for k, v in enumerate(x)]
+    found = {r.vec_id: r.n_links for r in neardup.near_duplicates(spark.createDataFrame(rows, "vec_id long, embedding array<double>")).collect()}
+    got = np.array([found[k] for k in range(len(x))])
+    assert (got <= wanted).all()
+    assert (got == wanted).all() if dim <= neardup.EXACT_DIMS else got.sum() >= 0.98 * wanted.sum()
+
+
 def test_code_bound_loses_no_neighbour():
     x = RNG.normal(size=(500, 32))
     x /= np.linalg.norm(x, axis=1, keepdims=True)
