@@ -85,25 +85,41 @@ def fit_index(sample: np.ndarray, lists: int, seed: int = 11) -> Index:
     return Index(centres, [_means(rest[:, a:b].copy(), CODES, rng, unit=False) for a, b in zip(cuts[:-1], cuts[1:], strict=True)], cuts)
 
 
-def _unit(rows: list) -> np.ndarray:
+def _unit(rows: list | np.ndarray) -> np.ndarray:
     x = np.array(rows, np.float64)
     scale = np.abs(x).max(axis=1, keepdims=True)
     x = x / scale  # huge and tiny components stay finite
     return x / np.linalg.norm(x, axis=1, keepdims=True)
 
 
-PLACED = "list int, block int, member boolean, node long, copies long, home int, visits array<int>, unit binary, codes binary, gap double"
+def _packed(x: np.ndarray) -> list[bytes]:
+    """The rows' components, as single floats where these hold them exactly."""
+    with np.errstate(over="ignore"):
+        short = x.astype(np.float32)
+    return [(s if (s == v).all() else v).tobytes() for s, v in zip(short, x, strict=True)]
+
+
+def _unpacked(rows: list[bytes], dim: int) -> np.ndarray:
+    x = np.empty((len(rows), dim))
+    for k, raw in enumerate(rows):
+        x[k] = np.frombuffer(raw, np.float32 if len(raw) == 4 * dim else np.float64)
+    return x
+
+
+PLACED = "list int, block int, member boolean, node long, copies long, home int, visits array<int>, vector binary, codes binary, gap double"
 
 
 def _place(shared, sizes):
-    """One row for a vector's home and one for every list that it visits; a list of many members is dealt over several blocks."""
+    """One row for a vector's home and one for every list that it visits; a list of many members is dealt over several blocks.
+    Visitors carry their components alone, members their visits and codes as well."""
 
     def run(batches):
         index, blocks = shared.value, sizes.value
         for batch in batches:
             for at in range(0, batch.num_rows, 1024):
                 part = batch.slice(at, 1024)
-                x = _unit(part.column(2).to_pylist())
+                rows = np.array(part.column(2).to_pylist(), np.float64)
+                x, packed = _unit(rows), _packed(rows)
                 home, scores = index.homes(x)
                 codes, gap = index.encode(x, home)
                 visit = index.visits(x, home, scores)
@@ -111,12 +127,11 @@ def _place(shared, sizes):
                 lists = [np.flatnonzero(v).astype(np.int32) for v in visit]
                 out: list[list] = [[] for _ in range(10)]
                 for k in range(len(node)):
-                    raw = x[k].tobytes()
                     own = int(node[k]) % blocks[home[k]]
                     for where in lists[k].tolist():
                         for b in range(blocks[where]):
                             mine = where == home[k] and b == own
-                            row = (where, b, mine, int(node[k]), int(copies[k]), int(home[k]), lists[k], raw, codes[k].tobytes() if mine else None, float(gap[k]) if mine else None)
+                            row = (where, b, mine, int(node[k]), int(copies[k]), int(home[k]), lists[k] if mine else None, packed[k], codes[k].tobytes() if mine else None, float(gap[k]) if mine else None)
                             for column, value in zip(out, row, strict=True):
                                 column.append(value)
                     if len(out[0]) > 8192:
@@ -146,12 +161,12 @@ def _links(shared):
         part = part.take(pa.array(order))
         m = int(member.sum())
         node, copies, home, here = part["node"].to_numpy(), part["copies"].to_numpy(), part["home"].to_numpy(), part["list"][0].as_py()
-        x = np.frombuffer(b"".join(part["unit"].to_pylist()), np.float64).reshape(len(node), -1)
+        x = _unit(_unpacked(part["vector"].to_pylist(), index.centres.shape[1]))
         found, root = np.zeros(len(node), np.int64), np.arange(len(node))
         if m:
             codes = np.frombuffer(b"".join(part["codes"].slice(0, m).to_pylist()), np.uint8).reshape(m, -1)
             gap = part["gap"].slice(0, m).to_numpy(zero_copy_only=False)
-            visits = [set(v) for v in part["visits"].to_pylist()]
+            visits = [set(v) for v in part["visits"].slice(0, m).to_pylist()]
             for a in range(0, len(node), 512):
                 rows = np.arange(a, min(a + 512, len(node)))
                 near = index.products(x[rows], here, codes) + gap[None, :] >= COSINE - 1e-9
