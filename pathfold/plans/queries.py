@@ -266,6 +266,48 @@ def method_matrix(s, d):
     return all_.groupBy("src", "dst", "label").agg(F.count("*").alias("methods"))
 
 
+GROW, TASK = ("naive", "frontier", "doubling"), ("pivot", "two_pass", "two_pass_tuples")
+#: Graph, algebra, digits, component and methods; matrices and settlement only where the graph or its components stay small at every scale.
+GRAPHS = {
+    "lane30_cap": (one("cap"), A.widest, None, None, (*GROW, "semi_naive", *TASK, "pivot_blocked", "settle", "settle_batched"), O.WIDEST),
+    "lane30_rel": (one("rel"), A.reliable, 9, None, (*GROW, "semi_naive", *TASK, "settle", "settle_batched"), O.RELIABLE),
+    "bom": (G.bom, A.parts_count, None, None, (*GROW, "two_pass_tuples", "by_levels"), O.BOM_COUNTS),
+    "orders": (G.pert, A.critical, None, "component", TASK, O.CRITICAL),
+    "orders_grown": (G.pert, A.critical, None, None, ("frontier", "semi_naive", "doubling"), O.CRITICAL),
+    "steps": (G.steps, A.visits, 4, None, (*TASK, "pivot_blocked"), O.VISITS),
+    "geo": (G.geo, A.parts_count, None, None, (*GROW, "by_levels"), O.layered(O.GEO, O.SUM, O.MULTIPLY, 4, "1::BIGINT")),
+}
+
+
+def _runs(s, d, name: str) -> list:
+    """The graph closed by every method that fits it."""
+    graph, alg, _, component, methods, _ = GRAPHS[name]
+    edges, _ = cut(graph(s, d), "edges")
+    return [closure(edges, alg, how, component=component) for how in methods]
+
+
+def _matrix(s, d, name: str) -> DataFrame:
+    """As `method_matrix` for another graph and algebra."""
+    label, digits, every = F.col("label").cast("double"), GRAPHS[name][2], None
+    for found in _runs(s, d, name):
+        df = found.df.select("src", "dst", (F.round(label, digits) if digits else label).alias("label"))
+        every = df if every is None else every.unionByName(df)
+    return every.groupBy("src", "dst", "label").agg(F.count("*").alias("methods"))
+
+
+def _costs(s, d, name: str) -> DataFrame:
+    """Rounds, operations and pairs of every method on the graph; no SQL knows a method's operations."""
+    meters = [found.meter for found in _runs(s, d, name)]
+    for m, how in zip(meters, GRAPHS[name][4], strict=True):
+        m.graph, m.method = name, how
+    return meter.report(s, meters).drop("seconds")
+
+
+for name, (*_, methods, sql) in GRAPHS.items():
+    query(O.of(sql, f"src, dst, label::DOUBLE AS label, {len(methods)}::BIGINT AS methods FROM it"), f"method_matrix_{name}")(lambda s, d, name=name: _matrix(s, d, name))
+    query(None, f"cost_table_{name}")(lambda s, d, name=name: _costs(s, d, name))
+
+
 SIZES = {"chain": (4, 8, 16, 32), "clique": (4, 8, 16)}
 
 

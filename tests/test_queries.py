@@ -9,7 +9,7 @@ import __spark_entry__ as entry
 
 D = "/root/testdata/sf0.001"
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
-SOME = ["bom_counts", "grow_frontier_bom", "settle_lanes", "flights_exact", "flights_stopover", "critical_orders", "tc_handoff", "visits_steps", "op_compose", "agg_cube_region", "join_asof_next_flight", "stream_tumbling_steps", "stream_incremental_closure"]
+SOME = ["bom_counts", "grow_frontier_bom", "settle_lanes", "flights_exact", "flights_stopover", "critical_orders", "method_matrix_steps", "tc_handoff", "visits_steps", "op_compose", "agg_cube_region", "join_asof_next_flight", "stream_tumbling_steps", "stream_incremental_closure"]
 
 
 def rows(frame):
@@ -38,5 +38,14 @@ def test_every_part_of_an_assembly_has_a_cost(spark):
     assert found == wanted
 
 
+@pytest.mark.skipif(not os.path.isdir(D), reason="needs the given tables")
+def test_costs_on_a_graph_of_the_tables(spark):
+    """Naive growing makes the most products, squaring takes no more rounds than single lengths, and all methods find the same number of pairs."""
+    cost = {r.method: r for r in entry.queries()["cost_table_geo"](spark, D).collect()}
+    assert len({r.pairs for r in cost.values()}) == 1
+    assert cost["naive"].times_ops > cost["frontier"].times_ops
+    assert cost["doubling"].rounds <= cost["frontier"].rounds
+
+
 def test_every_oracle_has_a_query():
     assert set(entry.oracle_sql()) <= set(entry.queries())
