@@ -120,12 +120,19 @@ def fit_languages(texts: list[str], labels: list[str], epochs: int = 12, rate: f
     y_all = np.array([names.index(labels[i]) for i, _ in segments])
     flat, bounds = list_bounds(pc.ascii_split_whitespace(pc.utf8_lower(pa.array([t for _, t in segments], pa.large_string()))))
     codes, words = encode_words(flat)
-    grams, at = word_grams(words)
+    del flat
+    parts = [word_grams(words.slice(a, CHUNK)) for a in range(0, len(words), CHUNK)]
+    grams = np.concatenate([np.zeros(0, np.int64), *(g for g, _ in parts)])
+    at = np.concatenate([[0], np.cumsum(np.concatenate([np.zeros(0, np.int64), *(np.diff(b) for _, b in parts)]))])
+    del parts
+    trim()  # what the steps of the fit free would stay with the driver until its end
     rows = []
     for k in range(len(segments)):
         own = codes[bounds[k] : bounds[k + 1]]
         ids, n = np.unique(grams[ragged(at[own], at[own + 1] - at[own])], return_counts=True)
         rows.append((ids, n / max(n.sum(), 1)))
+    del grams, at, codes, words
+    trim()
     emb = rng.normal(0, 0.1, (BUCKETS, DIM))
     out, bias = np.zeros((DIM, len(names))), np.zeros(len(names))
     out += rng.normal(0, 0.1, out.shape)

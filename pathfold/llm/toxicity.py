@@ -26,7 +26,7 @@ from pathfold.llm.common import bounded_sample, code_points, crc_bucket, encode_
 
 DECAY, REACH, WINDOW, SIGNS = 0.6, 5, 24, 128
 LANDMARKS, SAMPLE_PER_CLASS, THRESHOLD, NO_WORD, SURE, LIFT = 240, 2000, 0.7, -1.5, 2.5, 10.0
-RUNS, SLOTS = (4, 6), 1 << 20  # signs in a run, hash slots of runs
+RUNS = (4, 6)  # signs in a run
 START, END = 28, 29
 DAMPING = sum(DECAY ** (2 * b) * max(5 - b, 0) for b in range(2, REACH) for a in range(1, b))
 PATTERNS = [(a, b) for b in range(2, REACH) for a in range(1, b)]
@@ -39,7 +39,9 @@ def units(texts: pa.Array) -> tuple[np.ndarray, np.ndarray, pa.Array]:
     """
     flat, bounds = list_bounds(pc.ascii_split_whitespace(pc.utf8_lower(texts)))
     codes, raw = encode_words(flat)
+    del flat
     bare = pc.replace_substring_regex(raw, r"[^\p{L}\p{N}]+", "")
+    del raw
     again, words = encode_words(bare)
     codes = again[codes] if len(codes) else codes
     single = (pc.utf8_length(words).to_numpy(zero_copy_only=False) == 1)[codes] if len(codes) else np.zeros(0, bool)
@@ -216,7 +218,8 @@ def first_values(words: pa.Array, codes: np.ndarray, times: np.ndarray, starts:
     share = [weight[toxic].sum(), weight[~toxic].sum()]
     for size in RUNS:
         runs, at = _runs(words, size)
-        sums, squares = np.zeros((2, SLOTS)), np.zeros((2, SLOTS))
+        slots, runs = np.unique(runs, return_inverse=True)  # only the slots that the words use
+        sums, squares = np.zeros((2, len(slots))), np.zeros((2, len(slots)))
         for k in range(len(starts) - 1):
             own = codes[starts[k] : starts[k + 1]]
             if len(own):
@@ -250,17 +253,21 @@ def fit_toxicity(texts: list[str], toxic: np.ndarray, landmarks: int = LANDMARKS
         return ToxicityModel(np.zeros(SIGNS**3, np.float32), 0.0, np.zeros(3), 4.0 if len(toxic) and toxic.max() else -4.0)
     rng = np.random.default_rng(seed)
     codes, bounds, words = units(pa.array(texts, pa.large_string()))
+    trim()  # also below: what each step of the fit frees would stay with the driver until its end
     doc = np.repeat(np.arange(len(texts)), np.diff(bounds))
     all_codes, all_bounds = codes, bounds
     pairs, times = np.unique(doc * (len(words) + 1) + codes, return_counts=True)
     doc, codes = pairs // (len(words) + 1), pairs % (len(words) + 1)
+    del pairs
     starts = np.searchsorted(doc, np.arange(len(texts) + 1))
     weight_of = _group_weights(all_codes, all_bounds)
+    trim()
     held = rng.random(len(texts)) < 0.25
     if min((toxic & ~held).sum(), (~toxic & ~held).sum()) == 0:
         held[:] = False
     some = np.where(held, 0.0, weight_of)
     value = first_values(words, codes, times, starts, toxic, some)
+    trim()
     w1, w0 = (np.bincount(codes[m], some[doc[m]], len(words)) for m in (toxic[doc], ~toxic[doc]))
     value *= w1 / some[toxic].sum() > 4 * w0 / some[~toxic].sum()  # no word that clean documents use about as much
     negative = np.unique(codes[~toxic[doc] & ~held[doc]])
@@ -287,13 +294,20 @@ def fit_toxicity(texts: list[str], toxic: np.ndarray, landmarks: int = LANDMARKS
         gapped = pa.array([_with_gap(w, rng) for w in frequent for _ in range(3) if 4 <= len(w) < WINDOW], pa.large_string())
         train = pa.concat_arrays([words.take(pa.array(positive)), gapped, words.take(pa.array(against))])
         close, owner, _ = kernel(train, marks)
-        x = np.column_stack([close @ white, np.ones(len(close))])
-        y = np.where(owner < len(positive) + len(gapped), 1.0, -1.0)
-        weight = np.concatenate([np.minimum(seen, 20), np.full(len(gapped), 3.0), np.minimum(1 + w0[against], 10.0)])[owner]
+        x = np.ones((len(close), white.shape[1] + 1))
+        x[:, :-1] = close @ white
+        extra = len(gapped)
+        del close, train, gapped
+        trim()
+        y = np.where(owner < len(positive) + extra, 1.0, -1.0)
+        weight = np.concatenate([np.minimum(seen, 20), np.full(extra, 3.0), np.minimum(1 + w0[against], 10.0)])[owner]
         weight[y > 0] *= max(1.0, 0.25 * weight[y < 0].sum() / weight[y > 0].sum())
         w = _hinge(x, y, weight)
         model = ToxicityModel(collapse(marks, white @ w[:-1]), float(w[-1]), model.mix, 0.0)
+        del x, y, weight, owner
+        trim()
         value = model.word_values(words)
+        trim()
     measures = document_measures(value[all_codes], all_bounds)
     pool = held if min(toxic[held].sum(), (~toxic[held]).sum()) >= 30 else np.ones(len(texts), bool)
     model.mix, model.shift = _logistic(measures[pool], toxic[pool], weight_of[pool])
